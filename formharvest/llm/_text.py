@@ -65,8 +65,11 @@ def slices(batch: pa.RecordBatch, column: str = "text", size: int = SLICE_BYTES)
         start = stop
 
 
-def word_hashes(blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hashes of the words (runs of non-blank bytes) of each blob, and the offsets of each blob's words."""
+def word_hashes(blobs: list[bytes], prefixes: tuple[int, ...] = ()) -> tuple[np.ndarray, ...]:
+    """64-bit hashes of the words (runs of non-blank bytes) of each blob, and the offsets of each blob's words.
+
+    With ``prefixes``, then also the hashes of the words' first so many bytes (a shorter word: 0), one array each.
+    """
     joined = b"\n".join(blobs) + b"\n"
     data = np.frombuffer(joined, np.uint8)
     blank = _SPACE[data]
@@ -77,7 +80,8 @@ def word_hashes(blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     np.cumsum((data.astype(_U64) + _U64(1)) * up[:-1], out=run[1:])
     hashes = mix64((run[ends] - run[starts]) * down[starts] + (ends - starts).astype(_U64))
     heads = np.cumsum([0] + [len(b) + 1 for b in blobs])
-    return hashes, np.searchsorted(starts, heads)
+    more = [np.where(ends - starts > n, mix64((run[np.minimum(starts + n, ends)] - run[starts]) * down[starts] + _U64(n << 32)), _U64(0)) for n in prefixes]
+    return hashes, np.searchsorted(starts, heads), *more
 
 
 def shingle_sets(texts: list[str | None], width: int = 5) -> list[np.ndarray]:
@@ -100,10 +104,10 @@ def shingle_sets(texts: list[str | None], width: int = 5) -> list[np.ndarray]:
             own = np.sort(fold[a : b - width + 1])
             out.append(own[np.concatenate(([True], own[1:] != own[:-1]))] if len(own) > 1 else own)
         elif b > a:
-            h = _U64(b - a)
-            for w in words[a:b]:
-                h = mix64(np.asarray([h * k + w], _U64))[0]
-            out.append(np.asarray([h], _U64))
+            h = np.asarray([b - a], _U64)
+            for i in range(a, b):
+                h = mix64(h * k + words[i : i + 1])
+            out.append(h)
         else:
             out.append(np.empty(0, _U64))
     return out

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from formharvest.llm import fingerprints, langid, media, packing, secret_scan
+from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, packing, quality_knn, secret_scan, toxicity
 from formharvest.llm._io import crc_mod, documents
 
 
@@ -43,8 +43,28 @@ def op6_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store_texts(documents(spark, sf_dir)))
 
 
+def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.find(documents(spark, sf_dir)).drop("copy")
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    return toxicity.predict(docs, toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.near_duplicates(documents(spark, sf_dir))
+
+
+def op10_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    held_out = crc_mod("doc_id", 3) == 1
+    sample = quality_knn.labelled_sample(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), "quality", ~held_out)
+    return quality_knn.predict(docs, quality_knn.fit(sample)).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns)}
+    return {f.__name__: f for f in (op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)}
 
 
 def oracle_sql() -> dict[str, str]:
