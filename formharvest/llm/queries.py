@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, packing, quality_knn, secret_scan, toxicity
+from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, quality_knn, secret_scan, toxicity
 from formharvest.llm._io import crc_mod, documents
 
 
+def op1_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nbest_pieces.summary(documents(spark, sf_dir))
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.tokenize_and_pack(documents(spark, sf_dir)).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
@@ -63,8 +67,14 @@ def op10_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_knn.predict(docs, quality_knn.fit(sample)).select("doc_id", held_out.alias("held_out"), "score", "predicted")
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)}
+    return {f.__name__: f for f in (op1_nbest_pieces, op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)} | {"pipeline": pipeline}
 
 
 def oracle_sql() -> dict[str, str]:
