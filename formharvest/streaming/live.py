@@ -18,8 +18,13 @@ REPOSITORY = "fp string, first_query_idx long, n_bytes long"
 
 
 def responses(spark: SparkSession, path: str, schema: object, files_per_trigger: int = 1) -> DataFrame:
-    """A folder (or file) of Parquet responses as a stream."""
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    """A folder of Parquet responses, or one file of a folder, as a stream."""
+    reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    if hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(hadoop).isDirectory():
+        return reader.parquet(path)
+    folder, _, name = path.rpartition("/")
+    return reader.option("pathGlobFilter", name).parquet(folder)
 
 
 def dedupe_bounded(stream: DataFrame, keys: list[str], time: str, delay: str) -> DataFrame:
