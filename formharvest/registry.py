@@ -449,14 +449,14 @@ for _w in (wl.W3, wl.W4):
         f"SELECT count(*) AS samples, count(*) FILTER (is_new) AS new_samples, round(CASE WHEN count(*) FILTER (is_new) = 0 THEN 1 - pow(1 - 0.95, 1 / count(*)) END, 6) AS upper FROM t WHERE query_idx <= {_w.batch}",
         lambda t, w=_w: estimate.default_confidence(t, w.batch).select("samples", "new_samples", r6("upper")),
     )
-_t("p_cum_w1", wl.W1, "SELECT query_idx, round(p, 6) AS p FROM t", _pick("query_idx", r6("p")))
-_t("p_win_w1", wl.W1, "SELECT query_idx, round(p_win, 6) AS p_win FROM t", _pick("query_idx", r6("p_win")))
-_t("sigma_w1", wl.W1, "SELECT query_idx, round(sigma, 6) AS sigma FROM t", _pick("query_idx", r6("sigma")))
-_t("observed_w1", wl.W1, "SELECT query_idx, o FROM t", _pick("query_idx", F.col("o").cast("long").alias("o")))
+_t("p_cum_w1", wl.W1, "SELECT query_idx, round(p, 6) AS p FROM t", lambda t: t.select("query_idx", r6("p")))
+_t("p_win_w1", wl.W1, "SELECT query_idx, round(p_win, 6) AS p_win FROM t", lambda t: t.select("query_idx", r6("p_win")))
+_t("sigma_w1", wl.W1, "SELECT query_idx, round(sigma, 6) AS sigma FROM t", lambda t: t.select("query_idx", r6("sigma")))
+_t("observed_w1", wl.W1, "SELECT query_idx, o FROM t", lambda t: t.select("query_idx", F.col("o").cast("long").alias("o")))
 for _w in (wl.W1, wl.W2, wl.W2B, wl.W8):
-    _t(f"estimate_{_w.name}", _w, "SELECT query_idx, round(d, 3) AS d, round(d_win, 3) AS d_win FROM t", _pick("query_idx", F.round("d", 3).alias("d"), F.round("d_win", 3).alias("d_win")))
-    _t(f"limit_{_w.name}", _w, "SELECT query_idx, round(d_limit, 3) AS d_limit FROM t", _pick("query_idx", F.round("d_limit", 3).alias("d_limit")))
-_t("completeness_w1", wl.W1, "SELECT query_idx, round(ratio, 6) AS ratio, round(ratio_limit, 6) AS ratio_limit, round(ratio_win, 6) AS ratio_win FROM t", _pick("query_idx", r6("ratio"), r6("ratio_limit"), r6("ratio_win")))
+    _t(f"estimate_{_w.name}", _w, "SELECT query_idx, round(d, 3) AS d, round(d_win, 3) AS d_win FROM t", lambda t: t.select("query_idx", F.round("d", 3).alias("d"), F.round("d_win", 3).alias("d_win")))
+    _t(f"limit_{_w.name}", _w, "SELECT query_idx, round(d_limit, 3) AS d_limit FROM t", lambda t: t.select("query_idx", F.round("d_limit", 3).alias("d_limit")))
+_t("completeness_w1", wl.W1, "SELECT query_idx, round(ratio, 6) AS ratio, round(ratio_limit, 6) AS ratio_limit, round(ratio_win, 6) AS ratio_win FROM t", lambda t: t.select("query_idx", r6("ratio"), r6("ratio_limit"), r6("ratio_win")))
 _t(
     "accuracy_w1", wl.W1,
     "SELECT query_idx, round(o / (SELECT sum(u) FROM t), 6) AS true_share, round(abs(d - (SELECT sum(u) FROM t)) / (SELECT sum(u) FROM t), 6) AS error, d_limit >= (SELECT sum(u) FROM t) - 1e-6 AS limit_holds FROM t",
