@@ -69,8 +69,7 @@ def ngram_counts(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray]]
     points = np.frombuffer("\0".join(["", *((t or "") for t in texts), ""]).encode("utf-32-le", "surrogatepass"), np.uint32)
     codes = _letter_codes()[np.minimum(points, 65536)]
     keep = np.concatenate(([True], (codes[1:] != 0) | (codes[:-1] != 0)))
-    ends = np.cumsum([0] + [len(t or "") + 1 for t in texts])  # the separators' places
-    keep[ends] = True  # two texts never share a gap
+    ends = np.cumsum([0] + [len(t or "") + 1 for t in texts])  # the separators' places; a gap beside one is the same gap
     place = np.cumsum(keep) - 1
     ids = codes[keep].astype(np.int32)
     grams = (ids[:-2] * CODES + ids[1:-1]) * CODES + ids[2:] if len(ids) > 2 else np.zeros(0, np.int32)

@@ -141,7 +141,7 @@ def remove(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     names = docs.columns
     # ids are enough to tell which rows are touched; the text's own digest tells rows of one id apart
     touched = spans.select(F.col("doc_id").alias("_id"), F.struct("copy", "_spans").alias("_cut")).groupBy("_id").agg(F.collect_list("_cut").alias("_cuts"))
-    rows = docs.join(touched, docs["doc_id"].cast("long").eqNullSafe(touched["_id"]), "left").drop("_id")
+    rows = docs.join(touched, docs["doc_id"].cast("long").eqNullSafe(touched["_id"]), "left").select(*[docs[c] for c in names], touched["_cuts"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
