@@ -34,7 +34,7 @@ from formharvest.llm._io import ship, stage
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Rows of one length are ranked within this many salts (bounds the table of counts at SALTS x capacity).
-SALTS = 4096
+SALTS = 256
 #: The tokenizer's splitting pattern (fixed value of the public vocabulary).
 SPLIT = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
