@@ -35,5 +35,12 @@ def register(spark: SparkSession) -> None:
     def hamming(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([sum(x != y for x, y in zip(p, q, strict=True)) for p, q in zip(a, b, strict=True)], dtype="int32")
 
+    @pandas_udf("long")
+    def longest_empty_run(is_new: pd.Series) -> int:
+        """Longest run of false values, in the order of the group's rows."""
+        runs = (is_new.cumsum()[~is_new]).value_counts()
+        return int(runs.max()) if len(runs) else 0
+
+    spark.udf.register("longest_empty_run", longest_empty_run)
     spark.udtf.register("form_plan", FormPlan)
     spark.udf.register("hamming", hamming)

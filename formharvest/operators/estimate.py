@@ -105,6 +105,12 @@ def default_is_complete(t: DataFrame, batch: int) -> DataFrame:
     return t.filter(F.col("query_idx") <= batch).groupBy("form_id").agg((~F.bool_or("is_new")).alias("complete"))
 
 
+def default_is_complete_by_subset(relations: DataFrame, form_id: int) -> DataFrame:
+    """(form_id, complete): every sampled answer is equal to the default's or part of it - the rule on records instead of bytes."""
+    inside = F.col("relation").isin("equal", "subsumed")
+    return relations.agg(F.coalesce(F.bool_and(inside), F.lit(True)).alias("complete")).select(F.lit(form_id).cast("long").alias("form_id"), "complete")
+
+
 def default_confidence(t: DataFrame, batch: int, confidence: float = 0.95) -> DataFrame:
     """(form_id, samples, new_samples, upper): with no success in m samples the chance of success is at most
     1 - (1 - confidence)^(1/m); null where a sample was new."""
@@ -128,9 +134,14 @@ def preflight(per_query: DataFrame, n: int, samples: int, basis: str = "html_byt
     return own.select("form_id", "samples", (F.lit(n) * F.col("b") / F.col("samples")).alias("space_bytes"), (F.col("t") * (F.lit(n) - F.col("samples")) / F.col("samples")).alias("remaining_ms"))
 
 
-def accuracy(t: DataFrame) -> DataFrame:
-    """Adds true_share (of the reachable bytes), error of the estimate, and whether the limit holds, against full enumeration."""
+def accuracy(t: DataFrame, source_bytes: int | None = None) -> DataFrame:
+    """Adds true_share (of the reachable bytes), error of the estimate, and whether the limit holds, against full enumeration.
+
+    With ``source_bytes`` also source_share: a source that caps its answers holds bytes that no query reaches.
+    """
     total = t.groupBy("form_id").agg(F.sum("u").alias("reachable"))
+    if source_bytes is not None:
+        t = t.withColumn("source_share", F.col("o") / F.lit(source_bytes))
     return t.join(F.broadcast(total), "form_id").withColumns(
         {"true_share": F.col("o") / F.nullif(F.col("reachable"), F.lit(0)), "error": F.abs(F.col("d") - F.col("reachable")) / F.nullif(F.col("reachable"), F.lit(0)), "limit_holds": F.col("d_limit") >= F.col("reachable") - 1e-6}
     )

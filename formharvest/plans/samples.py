@@ -129,6 +129,15 @@ def plan_stochastic(spark: SparkSession, forms: DataFrame, seed: int = 7, rule:
     return rows.mapInPandas(run, "form_id long, query_idx long, cycle int, coords array<int>")
 
 
+def without_default(plan: DataFrame, coords: list[int], sizes: list[int]) -> DataFrame:
+    """The plan without the default's combination (already asked), later queries moving up by one."""
+    same = F.col("coords") == F.array(*[F.lit(c) for c in coords])
+    place = plan.filter(same).select(F.col("query_idx").alias("_at"))
+    rest = plan.filter(~same).join(F.broadcast(place), F.col("query_idx") > F.col("_at"), "left")
+    moved = rest.withColumn("query_idx", F.col("query_idx") - F.when(F.col("_at").isNull(), 0).otherwise(1))
+    return _numbered(moved.select("query_idx", "coords"), sizes)
+
+
 def next_batch(candidates: DataFrame, issued: DataFrame, batch: int) -> DataFrame:
     """The first ``batch`` rows of a plan whose combinations haven't been issued."""
     return candidates.join(issued.select("coords").distinct(), "coords", "left_anti").orderBy("query_idx").limit(batch)

@@ -444,6 +444,14 @@ def flag_confusion_w10(spark: SparkSession, sf_dir: str) -> DataFrame:
 for _w in (wl.W3, wl.W4, wl.W4R, wl.W_ORDERS_ANY):
     _t(f"default_complete_{_w.name}", _w, f"SELECT NOT bool_or(is_new) AS complete FROM t WHERE query_idx <= {_w.batch}", lambda t, w=_w: estimate.default_is_complete(t, w.batch).select("complete"))
 for _w in (wl.W3, wl.W4):
+    add(f"default_subset_{_w.name}", f"WITH {simulate_sql(_w, _w.batch)} SELECT CAST({_w.form_id} AS BIGINT) AS form_id, (SELECT count(*) FROM ans WHERE rec NOT IN (SELECT rec FROM ansd WHERE query_idx = 0)) = 0 AS complete")(
+        lambda spark, sf_dir, w=_w: estimate.default_is_complete_by_subset(
+            dedupe.relation_to_default(
+                crawl.records_of(src.answer(src.rows(spark, sf_dir, w), samples.plan_diagonal_random(spark, w.sizes, w.batch), w)), crawl.records_of(src.default_answer(src.rows(spark, sf_dir, w), w))
+            ),
+            w.form_id,
+        )
+    )
     _t(
         f"default_confidence_{_w.name}", _w,
         f"SELECT count(*) AS samples, count(*) FILTER (is_new) AS new_samples, round(CASE WHEN count(*) FILTER (is_new) = 0 THEN 1 - pow(1 - 0.95, 1 / count(*)) END, 6) AS upper FROM t WHERE query_idx <= {_w.batch}",
@@ -467,6 +475,15 @@ _t(
     "SELECT cycle, round(avg(d), 3) AS mean_cumulative, round(coalesce(stddev_samp(d), 0), 3) AS sd_cumulative, round(avg(d_win), 3) AS mean_windowed, round(coalesce(stddev_samp(d_win), 0), 3) AS sd_windowed FROM t GROUP BY 1",
     lambda t: estimate.variance_by_cycle(t).select("cycle", *[F.round(c, 3).alias(c) for c in ("mean_cumulative", "sd_cumulative", "mean_windowed", "sd_windowed")]),
 )
+add("accuracy_source_w4", f"WITH {trajectory_sql(wl.W4)} SELECT query_idx, round(o / (SELECT sum(strlen(rec)) FROM src), 6) AS source_share FROM t")(
+    lambda spark, sf_dir: estimate.accuracy(run(spark, sf_dir, wl.W4), src.rows(spark, sf_dir, wl.W4).agg(F.sum(F.octet_length("rec"))).head()[0]).select("query_idx", r6("source_share"))
+)
+add("embedded_forms_w2", f"{render_sql(wl.W2)} SELECT query_idx, count(*) FILTER (lower(html) LIKE '%<form%') AS embedded FROM html GROUP BY 1")(
+    lambda spark, sf_dir: rendered(spark, sf_dir, wl.W2).groupBy("query_idx").agg(F.count_if(forms.has_form("html")).alias("embedded"))
+)
+add("plan_without_default_w5", f"SELECT row_number() OVER (ORDER BY query_idx) AS query_idx, CAST((row_number() OVER (ORDER BY query_idx) + 6) // 7 AS INT) AS cycle, c0, c1 FROM ({plan_sql(_s5)}) WHERE NOT (c0 = 0 AND c1 = 0)")(
+    lambda spark, sf_dir: (lambda p: p.select("query_idx", "cycle", *flat(p, 2)))(samples.without_default(samples.plan_diagonal_random(spark, _s5), [0, 0], _s5))
+)
 add("running_two_level_w1", on_t(wl.W1, "SELECT query_idx, o FROM t"))(lambda spark, sf_dir: estimate.running_sum_two_level(crawl.simulate(spark, sf_dir, wl.W1), "u", "o").select("query_idx", F.col("o").cast("long").alias("o")))
 
 
