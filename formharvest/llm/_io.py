@@ -46,12 +46,19 @@ def scratch_dir(spark: SparkSession) -> str:
     return sc._formharvest_scratch
 
 
-def stage(df: DataFrame, tag: str) -> DataFrame:
+#: Rows of a written table for each of its files, where their number is known beforehand.
+ROWS_PER_FILE = 250_000
+
+
+def stage(df: DataFrame, tag: str, rows: int | None = None) -> DataFrame:
     """Writes a table to the shared folder and reads it back: lineage is cut and lost executors cost no recomputation.
 
-    The folder goes when the driver's JVM ends.
+    ``rows``: about how many rows it has, or an upper bound; tasks and files then go by that number, so that a
+    small table isn't made by as many tasks as a large one. The folder goes when the driver's JVM ends.
     """
     spark = df.sparkSession
+    if rows is not None:
+        df = df.coalesce(max(1, -(-rows // ROWS_PER_FILE)))
     path = f"{scratch_dir(spark)}/formharvest/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     jvm = spark.sparkContext._jvm
@@ -67,6 +74,11 @@ def in_ids(df: DataFrame, ids: DataFrame, key: str, how: str = "left_semi") -> D
     return df.join(F.broadcast(ids) if small else ids.hint("shuffle_merge"), key, how)
 
 
+def if_small(df: DataFrame, rows: int) -> DataFrame:
+    """A table of one row per document, marked for broadcast if it has few enough rows (counted, or an upper bound)."""
+    return F.broadcast(df) if rows <= BROADCAST_IDS else df
+
+
 def crc_mod(column: str, modulus: int) -> Column:
     """crc32 of an id's decimal text, modulo."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % F.lit(modulus)

@@ -21,15 +21,16 @@ def components(links: DataFrame) -> DataFrame:
     """
     edges = stage(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b").distinct(), "links")
     state = _state(edges)
+    n = 2 * state[0]  # the steps make no more rows than this
     while state[0]:
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = stage(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), "large-star")
+        least = stage(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), "large-star", n)
         large = both.join(least, "a").filter("b > a").select(F.col("m").alias("a"), "b").filter("a < b").distinct()
-        large = stage(large, "large-links")
-        least = stage(large.groupBy("b").agg(F.min("a").alias("m")), "small-star")
+        large = stage(large, "large-links", n)
+        least = stage(large.groupBy("b").agg(F.min("a").alias("m")), "small-star", n)
         joined = large.join(least, "b")
         small = joined.select(F.col("m").alias("a"), F.col("a").alias("b")).filter("a < b").union(least.select(F.col("m").alias("a"), "b")).distinct()
-        edges = stage(small, "links")
+        edges = stage(small, "links", n)
         now = _state(edges)
         if now == state:
             break

@@ -8,13 +8,15 @@ Two documents link when 100 |A and B| >= PERCENT |A or B| for their shingle sets
    one class from here on, represented by the smallest id.
 2. Stars: in every min-hash bucket all members are verified against one member (a different one per band).
    This is linear in the bucket and joins most of any large family of near copies beforehand.
-3. Grouped prefix join between different components, which loses no link: a linked pair shares at
-   least ``shared(n)`` hashes of both extended prefixes, so hashes held by one component only and documents
-   with too few shared ones are dropped (repeatedly); the rest are ordered by how many cross-component
-   pairs a hash would make, rarest first, and only the first (held - needed + 1) are indexed. Documents with
-   equal component, size and indexed prefix are one group; groups that share an index entry and have
-   compatible sizes are paired; pairs are expanded to members and verified exactly. Pairs inside a component
-   need no check: they can't change what is reachable.
+3. Grouped prefix join between different components, which loses no link. A linked pair shares at least
+   ``shared(n)`` hashes of both extended prefixes, so a document with fewer hashes held elsewhere is out.
+   Those left (few) get their whole sets: hashes held by one component only are dropped, then documents with
+   fewer shared hashes than a link needs, repeatedly. What remains of a set is ordered by how many
+   cross-component pairs a hash would make, rarest first, and only the first (held - needed + 1) are indexed.
+   Documents of one component and size class with identical prefixes fall into one block; blocks that share
+   an index entry, have compatible sizes and pass the positional bound are paired; a pair of blocks is
+   expanded inside a task, which verifies all its members' pairs exactly. Pairs inside a component need no
+   check: they can't change what is reachable.
 4. Components of all verified links.
 
 Hash order makes the prefix of every document known without counting anything; nothing is capped and no
@@ -36,7 +38,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from formharvest.llm._io import in_ids, ship, stage
+from formharvest.llm._io import if_small, in_ids, ship, stage
 from formharvest.llm._text import mix64, shingle_sets, slices
 from formharvest.llm.components import components
 
@@ -53,7 +55,7 @@ def needed(n: int, percent: int) -> int:
 
 def reach(n: int, percent: int) -> int:
     """Length of the extended prefix."""
-    return min(n, n - needed(n, percent) + 1 + max(8, n // 20))
+    return min(n, n - needed(n, percent) + 1 + max(8, n // 10))
 
 
 def shared(n: int, percent: int) -> int:
@@ -71,7 +73,7 @@ def least_shared_column(n: Column, percent: int) -> Column:
     up = lambda c: F.floor((c * percent + 99) / 100)
     m = up(n)
     prefix = m - up(m) + 1
-    return F.least(m, prefix + F.greatest(F.lit(8), F.floor(m / 20))) - prefix + 1
+    return F.least(m, prefix + F.greatest(F.lit(8), F.floor(m / 10))) - prefix + 1
 
 
 def band_keys(own: np.ndarray, bands: int = BANDS, rows: int = ROWS) -> np.ndarray:
@@ -106,88 +108,141 @@ def profile(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> Data
 
 
 def sets_of(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
-    """(id, set) of the given documents, built again from their texts; the set as little-endian bytes."""
+    """(id, n, tokens) of the given documents: their whole sets, built again from their texts."""
     rows = in_ids(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), ids, "id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([s.tobytes() for s in shingle_sets(part.column(1).to_pylist(), width)], pa.binary())], ["id", "set"])
+                sets = shingle_sets(part.column(1).to_pylist(), width)
+                lists = pa.ListArray.from_arrays(np.cumsum([0] + [len(x) for x in sets]).astype(np.int32), pa.array(np.concatenate([*sets, np.empty(0, _U64)]).view(np.int64)))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in sets], pa.int64()), lists], ["id", "n", "tokens"]).filter(pa.array([len(x) > 0 for x in sets], pa.bool_()))
 
-    return rows.mapInArrow(run, "id long, set binary")
+    return rows.mapInArrow(run, "id long, n long, tokens array<long>")
 
 
-def verify(docs: DataFrame, pairs: DataFrame, width: int, percent: int) -> DataFrame:
-    """The pairs (a, b) that link, by exact intersection of their sets."""
-    pairs = stage(pairs.select("a", "b"), "pairs")
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id")))
-    sets = stage(sets_of(docs, ids, width), "sets")
-    left = sets.select(F.col("id").alias("a"), F.col("set").alias("sa"))
-    right = sets.select(F.col("id").alias("b"), F.col("set").alias("sb"))
+def verify(units: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of the links between both sides of every unit.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            good = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                one, two = np.frombuffer(x.as_buffer(), _U64), np.frombuffer(y.as_buffer(), _U64)
-                both = np.concatenate([one, two])
-                both.sort(kind="stable")
-                n = int((both[1:] == both[:-1]).sum())
-                good.append(n > 0 and 100 * n >= percent * (len(both) - n))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))
+    ``units``: (key, chunk, id, side). A unit is bounded: one block (side 0) and a chunk of its partners
+    (side 1). All pairs of its two sides are intersected exactly.
+    """
 
-    joined = pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
-    return joined.mapInArrow(run, "a long, b long").distinct()
+    def run(table: pa.Table) -> pa.Table:
+        ids, side = table.column("id").to_numpy(), table.column("side").to_numpy()
+        lists = table.column("tokens").combine_chunks()
+        ends, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+        own = [values[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+        right = np.flatnonzero(side == 1)
+        found: list[tuple[int, int]] = []
+        if len(right) and len(right) < len(own):
+            sizes = np.asarray([len(own[i]) for i in right])
+            universe, place = np.unique(np.concatenate([own[i] for i in right]), return_inverse=True)
+            starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+            mark = np.zeros(len(universe), np.int64)
+            for i in np.flatnonzero(side == 0).tolist():
+                at = np.minimum(np.searchsorted(universe, own[i]), len(universe) - 1)
+                at = at[universe[at] == own[i]]
+                mark[at] = 1
+                both = np.add.reduceat(mark[place], starts)
+                mark[at] = 0
+                good = (100 * both >= percent * (sizes + len(own[i]) - both)) & (ids[right] != ids[i])
+                found += [(min(x, int(ids[i])), max(x, int(ids[i]))) for x in ids[right][good].tolist()]
+        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
+
+    full = units.join(sets.select("id", "tokens"), "id").select("key", "chunk", "id", "side", "tokens")
+    return full.groupBy("key", "chunk").applyInArrow(run, "a long, b long").distinct()
 
 
 def sizes_fit(a: str, b: str, percent: int) -> Column:
     return (F.col(a) * 100 >= F.col(b) * percent) & (F.col(b) * 100 >= F.col(a) * percent)
 
 
-def star_pairs(profiles: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
-    """Every bucket member with the bucket's chosen one (the least by a hash of id and band)."""
-    members = stage(
-        profiles.select("doc_id", "bands").join(reps.select(F.col("rep").alias("doc_id"), "n"), "doc_id").select("doc_id", "n", F.posexplode("bands").alias("band", "key")), "bands"
-    )
+def star_links(docs: DataFrame, singles: DataFrame, n_docs: int, width: int, percent: int) -> DataFrame:
+    """Verified links of every bucket member with the bucket's chosen one (the least by a hash of id and band)."""
+    members = stage(singles.select("doc_id", "n", F.posexplode("bands").alias("band", "key")), "bands", BANDS * n_docs)
     order = F.struct(F.xxhash64("doc_id", "band").alias("h"), "doc_id", "n")
-    chosen = stage(members.groupBy("band", "key").agg(F.min(order).alias("p"), F.count(F.lit(1)).alias("c")).filter("c > 1").select("band", "key", F.col("p.doc_id").alias("pivot"), F.col("p.n").alias("m")), "pivots")
+    chosen = stage(members.groupBy("band", "key").agg(F.min(order).alias("p"), F.count(F.lit(1)).alias("c")).filter("c > 1").select("band", "key", F.col("p.doc_id").alias("pivot"), F.col("p.n").alias("m")), "pivots", BANDS * n_docs)
     pairs = members.join(chosen, ["band", "key"]).filter((F.col("doc_id") != F.col("pivot")) & sizes_fit("n", "m", percent))
-    return pairs.select(F.least("doc_id", "pivot").alias("a"), F.greatest("doc_id", "pivot").alias("b")).distinct()
+    pairs = stage(pairs.select(F.col("pivot").alias("key"), "n", F.col("doc_id").alias("id")).distinct(), "star-pairs", n_docs)
+    counts = stage(pairs.groupBy("key").agg(F.count(F.lit(1)).alias("partners"), F.max("n").alias("most")), "star-sizes", n_docs)
+    parts = F.ceil(F.col("partners") / chunk_docs(F.col("most")))
+    right = pairs.select("key", "id").join(counts.select("key", parts.alias("parts")), "key").select("key", F.pmod(F.xxhash64("id"), "parts").alias("chunk"), "id", F.lit(1).alias("side"))
+    left = counts.select("key", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("chunk")).select("key", "chunk", F.col("key").alias("id"), F.lit(0).alias("side"))
+    units = stage(left.unionByName(right), "star-units", n_docs)
+    return verify(units, stage(sets_of(docs, units.select("id"), width), "star-sets"), percent)
+
 
+def chunk_docs(n: Column) -> Column:
+    """Documents of about n shingles that a unit may hold on one side."""
+    return F.greatest(F.lit(1), F.least(F.lit(256), F.floor(F.lit(1 << 17) / F.greatest(n, F.lit(1)))))
 
-def between_components(held: DataFrame) -> DataFrame:
+
+def between_components(held: DataFrame, rows: int) -> DataFrame:
     """Rows (t, doc, n, comp) whose hash is held by more than one component."""
-    several = stage(held.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("t"), "several")
+    several = stage(held.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("t"), "several", rows)
     return held.join(several, "t")
 
 
-def enough_shared(held: DataFrame, percent: int) -> DataFrame:
-    """Rows of the documents that hold as many shared hashes as any link of theirs needs."""
-    alive = stage(held.groupBy("doc", "n").agg(F.count(F.lit(1)).alias("held")).filter(F.col("held") >= least_shared_column(F.col("n"), percent)).select("doc", "held"), "alive")
-    return held.drop("held").join(alive, "doc")
+def enough_shared(held: DataFrame, least: Column, rows: int) -> DataFrame:
+    """Rows of the documents that hold at least ``least`` (of n) shared hashes; ``held`` is their number."""
+    alive = stage(held.groupBy("doc", "n").agg(F.count(F.lit(1)).alias("held")).filter(F.col("held") >= least).select("doc", "held"), "alive", rows)
+    return held.drop("held").join(if_small(alive, rows), "doc")
+
+
+def needed_column(n: Column, percent: int) -> Column:
+    """``needed`` in SQL."""
+    return F.floor((n * percent + 99) / 100)
+
+
+def candidates(singles: DataFrame, percent: int) -> DataFrame:
+    """(id): the documents whose extended prefix shares enough hashes with those of others to have any link."""
+    tokens = singles.select(F.col("doc_id").alias("doc"), "n", F.explode("tokens").alias("t"))
+    common = stage(tokens.groupBy("t").agg(F.min("doc").alias("x"), F.max("doc").alias("y")).filter("x < y").select("t"), "common")
+    held = tokens.join(common, "t").groupBy("doc", "n").agg(F.count(F.lit(1)).alias("held"))
+    return held.filter(F.col("held") >= least_shared_column(F.col("n"), percent)).select(F.col("doc").alias("id"))
 
 
-def prefix_pairs(profiles: DataFrame, reps: DataFrame, roots: DataFrame, percent: int) -> DataFrame:
-    """Candidate pairs of different components, complete for the given threshold."""
-    tokens = profiles.select("doc_id", "k1", F.explode("tokens").alias("t"))
-    common = stage(tokens.groupBy("t").agg(F.min("k1").alias("x"), F.max("k1").alias("y")).filter("x < y").select("t"), "common")
-    own = reps.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select(F.col("rep").alias("doc"), "n", F.coalesce("root", "rep").alias("comp"))
-    held = stage(tokens.join(common, "t").select("t", F.col("doc_id").alias("doc")).join(own, "doc"), "held")
+def block_pairs(sets: DataFrame, roots: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(g, doc, n) membership of blocks and the pairs (g, g2) of blocks that may hold a link between components."""
+    comps = sets.select(F.col("id"), "n").join(roots, "id", "left").select(F.col("id").alias("doc"), "n", F.coalesce("root", "id").alias("comp"))
+    docs, rows = (int(x or 0) for x in sets.agg(F.count(F.lit(1)), F.sum("n")).collect()[0])
+    comps = stage(comps, "comps", docs)
+    held = sets.select(F.col("id").alias("doc"), F.explode("tokens").alias("t")).join(if_small(comps, docs), "doc")
     for _ in range(2):
-        held = stage(enough_shared(between_components(held), percent), "held")
-    per_comp = held.groupBy("t", "comp").agg(F.count(F.lit(1)).alias("g"))
-    cross = stage(per_comp.groupBy("t").agg((F.sum("g") * F.sum("g") - F.sum(F.col("g") * F.col("g"))).alias("cross")), "cross")
+        held = stage(enough_shared(between_components(held, rows), needed_column(F.col("n"), percent), docs), "held", rows)
+    rows = held.count()
+    per_comp = held.groupBy("t", "comp").agg(F.count(F.lit(1)).alias("k"))
+    cross = stage(per_comp.groupBy("t").agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("cross")), "cross", rows)
     ranked = held.join(cross, "t").withColumn("rank", F.row_number().over(Window.partitionBy("doc").orderBy("cross", "t")))
-    indexed = ranked.filter(F.col("rank") <= F.col("held") - least_shared_column(F.col("n"), percent) + 1)
-    prefixes = stage(indexed.groupBy("doc", "n", "comp").agg(F.sort_array(F.collect_list("t")).alias("prefix")), "prefixes")
-    groups = stage(prefixes.groupBy("comp", "n", "prefix").agg(F.min("doc").alias("g")), "groups")
-    members = stage(prefixes.join(groups, ["comp", "n", "prefix"]).select("g", "doc"), "members")
-    entries = stage(groups.select("g", "comp", "n", F.explode("prefix").alias("t")), "entries")
-    other = entries.select("t", F.col("g").alias("g2"), F.col("comp").alias("comp2"), F.col("n").alias("n2"))
-    paired = entries.join(other, "t").filter((F.col("g") < F.col("g2")) & (F.col("comp") != F.col("comp2")) & sizes_fit("n", "n2", percent)).select("g", "g2").distinct()
-    paired = stage(paired, "group-pairs")
-    one, two = members.select("g", F.col("doc").alias("x")), members.select(F.col("g").alias("g2"), F.col("doc").alias("y"))
-    return paired.join(one, "g").join(two, "g2").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    indexed = ranked.filter(F.col("rank") <= F.col("held") - needed_column(F.col("n"), percent) + 1).withColumn("rest", F.col("held") - F.col("rank") + 1)
+    indexed = stage(indexed.select("doc", "n", "comp", "t", "rest"), "indexed", rows)
+    prefixes = stage(indexed.groupBy("doc", "n", "comp").agg(F.sort_array(F.collect_list("t")).alias("prefix")).select("doc", "n", "comp", F.xxhash64("prefix", "n").alias("same"), F.floor(F.log2("n")).alias("class")), "prefixes", docs)
+    sizes = stage(prefixes.groupBy("comp", "class").agg(F.ceil(F.count(F.lit(1)) / F.least(F.lit(128), chunk_docs(F.max("n")))).alias("blocks")), "block-counts", docs)
+    placed = stage(prefixes.join(sizes, ["comp", "class"]).select("doc", "n", "comp", "class", F.pmod("same", "blocks").alias("block")), "placed", docs)
+    named = stage(placed.groupBy("comp", "class", "block").agg(F.min("doc").alias("g"), F.min("n").alias("least"), F.max("n").alias("most")), "blocks", docs)
+    members = stage(placed.join(named, ["comp", "class", "block"]).select("g", "doc", "n", "least", "most"), "members", docs)
+    entries = stage(indexed.select("doc", "comp", "t", "rest").join(if_small(members.select("doc", "g", "least", "most"), docs), "doc").groupBy("t", "g", "comp", "least", "most").agg(F.max("rest").alias("rest")), "entries", rows)
+    other = entries.select("t", *[F.col(c).alias(c + "2") for c in ("g", "comp", "least", "most", "rest")])
+    fits = (F.col("most") * 100 >= F.col("least2") * percent) & (F.col("most2") * 100 >= F.col("least") * percent)
+    room = F.least("rest", "rest2") * (100 + percent) >= percent * (F.col("least") + F.col("least2"))  # positional bound on the overlap
+    paired = entries.join(other, "t").filter((F.col("g") < F.col("g2")) & (F.col("comp") != F.col("comp2")) & fits & room).select("g", "g2").distinct()
+    return members.select("g", "doc", "n"), stage(paired, "block-pairs")
+
+
+def block_units(members: DataFrame, paired: DataFrame) -> DataFrame:
+    """Units for ``verify``: the larger block of a pair is the key, its partners are dealt to bounded chunks."""
+    docs, pairs = members.count(), paired.count()
+    sizes = stage(members.groupBy("g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("most")), "block-sizes", docs)
+    both = paired.join(sizes.select("g", "m", "most"), "g").join(sizes.select(F.col("g").alias("g2"), F.col("m").alias("m2"), F.col("most").alias("most2")), "g2")
+    larger = F.col("m") >= F.col("m2")
+    pick = lambda x, y: F.when(larger, F.col(x)).otherwise(F.col(y))
+    keyed = stage(both.select(pick("g", "g2").alias("key"), pick("g2", "g").alias("partner"), pick("m2", "m").alias("count"), pick("most2", "most").alias("most")), "keyed", pairs)
+    chunks = stage(keyed.groupBy("key").agg(F.ceil(F.sum("count") / chunk_docs(F.max("most"))).alias("parts")), "chunks", pairs)
+    dealt = stage(keyed.join(chunks, "key").select("key", F.pmod(F.xxhash64("partner"), "parts").alias("chunk"), "partner"), "dealt", pairs)
+    left = dealt.select("key", "chunk").distinct().join(members.select(F.col("g").alias("key"), "doc"), "key").select("key", "chunk", F.col("doc").alias("id"), F.lit(0).alias("side"))
+    right = dealt.join(members.select(F.col("g").alias("partner"), "doc"), "partner").select("key", "chunk", F.col("doc").alias("id"), F.lit(1).alias("side"))
+    return stage(left.unionByName(right), "units")
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -195,13 +250,18 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     profiles = stage(profile(docs, width, percent), "profiles")
     real = profiles.filter("n > 0 AND doc_id IS NOT NULL")
     classes = stage(real.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = classes.select("rep", "n")
-    near = verify(docs, star_pairs(real, reps, percent), width, percent)
-    near = stage(near, "star-links")
-    far = verify(docs, prefix_pairs(real, reps, components(near), percent), width, percent)
-    # an id that stands for several texts ties their classes together
-    members = real.join(classes, ["n", "k1", "k2"]).select("doc_id", "rep")
-    roots = stage(components(near.union(far).union(members.filter("doc_id != rep").groupBy("doc_id").agg(F.min("rep").alias("x"), F.max("rep").alias("y")).filter("x < y").select(F.col("x").alias("a"), F.col("y").alias("b")))), "roots")
+    # one document of each class goes on; an id that stands for several texts ties their classes together
+    copies = stage(real.select("doc_id", "n", "k1", "k2").join(classes, ["n", "k1", "k2"]).filter("doc_id != rep").select("doc_id", "rep"), "copies")
+    tied = classes.select(F.col("rep").alias("doc_id")).join(copies, "doc_id").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    shared_ids = copies.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).filter("a < b").select("a", "b")
+    purely = copies.select("doc_id").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti")
+    singles = in_ids(real.select("doc_id", "n", "bands", "tokens"), purely, "doc_id", "left_anti")
+    near = stage(star_links(docs, singles, classes.count(), width, percent), "star-links")
+    able = stage(candidates(singles, percent), "able")
+    sets = stage(sets_of(docs, able, width), "able-sets")
+    members, paired = block_pairs(sets, components(near), percent)
+    far = verify(block_units(members, paired), sets, percent)
+    roots = stage(components(near.union(far).union(tied).union(shared_ids)), "roots")
     by_class = stage(classes.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("n", "k1", "k2", F.coalesce("root", "rep").alias("component_id")), "class-roots")
     everything = profiles.select("doc_id", "n", "k1", "k2").join(by_class, ["n", "k1", "k2"], "left")
     return everything.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))).alias("component_id"))
