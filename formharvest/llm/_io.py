@@ -5,6 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -54,19 +56,53 @@ def stage(df: DataFrame, tag: str, rows: int | None = None) -> DataFrame:
     """Writes a table to the shared folder and reads it back: lineage is cut and lost executors cost no recomputation.
 
     ``rows``: about how many rows it has, or an upper bound; tasks and files then go by that number, so that a
-    small table isn't made by as many tasks as a large one. The folder goes when the driver's JVM ends.
+    small table isn't made by as many tasks as a large one. The folder goes at the end of the ``temporary`` block
+    around, or else when the driver's JVM ends.
     """
     spark = df.sparkSession
     if rows is not None:
         df = df.coalesce(max(1, -(-rows // ROWS_PER_FILE)))
     path = f"{scratch_dir(spark)}/formharvest/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    hadoop = jvm.org.apache.hadoop.fs.Path(path)
-    hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(hadoop)
+    files, hadoop = _file_system(spark, path)
+    files.deleteOnExit(hadoop)
+    if _SCOPES:
+        _SCOPES[-1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Paths of the tables written inside each open ``temporary`` block, innermost last.
+_SCOPES: list[list[str]] = []
+
+
+def _file_system(spark: SparkSession, path: str):
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), hadoop
+
+
+@contextmanager
+def temporary(spark: SparkSession) -> Iterator[Callable[[DataFrame, str], DataFrame]]:
+    """Deletes the tables that are written inside the block when it ends.
+
+    Yields a function that writes a result which outlives the block (it belongs to the block around).
+    """
+    _SCOPES.append([])
+
+    def keep(df: DataFrame, tag: str) -> DataFrame:
+        own = _SCOPES.pop()
+        try:
+            return stage(df, tag)
+        finally:
+            _SCOPES.append(own)
+
+    try:
+        yield keep
+    finally:
+        for path in _SCOPES.pop():
+            files, hadoop = _file_system(spark, path)
+            files.delete(hadoop, True)
+
+
 def in_ids(df: DataFrame, ids: DataFrame, key: str, how: str = "left_semi") -> DataFrame:
     """Semi or anti join with a list of ids: broadcast behind a count, shuffled beyond ``BROADCAST_IDS``."""
     ids = ids.select(key).filter(F.col(key).isNotNull()).distinct()

@@ -38,7 +38,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from formharvest.llm._io import if_small, in_ids, ship, stage
+from formharvest.llm._io import if_small, in_ids, ship, stage, temporary
 from formharvest.llm._text import mix64, shingle_sets, slices
 from formharvest.llm.components import components
 
@@ -256,12 +256,16 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     shared_ids = copies.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).filter("a < b").select("a", "b")
     purely = copies.select("doc_id").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti")
     singles = in_ids(real.select("doc_id", "n", "bands", "tokens"), purely, "doc_id", "left_anti")
-    near = stage(star_links(docs, singles, classes.count(), width, percent), "star-links")
-    able = stage(candidates(singles, percent), "able")
-    sets = stage(sets_of(docs, able, width), "able-sets")
-    members, paired = block_pairs(sets, components(near), percent)
-    far = verify(block_units(members, paired), sets, percent)
-    roots = stage(components(near.union(far).union(tied).union(shared_ids)), "roots")
+    spark = docs.sparkSession
+    with temporary(spark) as keep:
+        near = keep(star_links(docs, singles, classes.count(), width, percent), "star-links")
+    with temporary(spark) as keep:
+        able = stage(candidates(singles, percent), "able")
+        sets = stage(sets_of(docs, able, width), "able-sets")
+        members, paired = block_pairs(sets, components(near), percent)
+        far = keep(verify(block_units(members, paired), sets, percent), "block-links")
+    with temporary(spark) as keep:
+        roots = keep(components(near.union(far).union(tied).union(shared_ids)), "roots")
     by_class = stage(classes.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("n", "k1", "k2", F.coalesce("root", "rep").alias("component_id")), "class-roots")
     everything = profiles.select("doc_id", "n", "k1", "k2").join(by_class, ["n", "k1", "k2"], "left")
     return everything.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))).alias("component_id"))
