@@ -67,7 +67,9 @@ class NBest:
         sp = sentencepiece.SentencePieceProcessor(model_file=path)
         self.pieces = [sp.id_to_piece(i) for i in range(sp.get_piece_size())]
         self.byte_ids = [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-        self.byte_of = {i: b for b, i in enumerate(self.byte_ids)}
+        self.raw = [p.replace(MARK, " ").encode("utf-8", "surrogatepass") for p in self.pieces]
+        for b, i in enumerate(self.byte_ids):
+            self.raw[i] = bytes([b])
         plain = [i for i in range(len(self.pieces)) if not (sp.is_byte(i) or sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i))]
         best = max(sp.get_score(i) for i in plain)
         value = (lambda s: float(-np.log(best - s + 2.7))) if scores == "zipf" else float
@@ -243,19 +245,22 @@ class NBest:
         split = [self.split(t) if t else [] for t in texts]
         if len(self.index) > CACHE:
             self.clear()
-        fresh = [c for c in {c for row in split for c in row} - self.index.keys() if len(c) <= SHORT and c[0] != "\0"]
+        get = self.index.get
+        known = [np.array([get(c, -1) for c in row], np.int64) for row in split]
+        unknown = [i for i, own in enumerate(known) if len(own) and own.min() < 0]
+        fresh = [c for c in {split[i][k] for i in unknown for k in np.flatnonzero(known[i] < 0).tolist()} if len(c) <= SHORT and c[0] != "\0"]
         for i in range(0, len(fresh), 20_000):
             self.learn(fresh[i : i + 20_000])
+        for i in unknown:
+            known[i] = np.array([get(c, -1) for c in split[i]], np.int64)
         best, gap, ids, ends = np.frombuffer(self.best), np.frombuffer(self.gap), np.frombuffer(self.ids, np.int32), np.frombuffer(self.ends, np.int64)
-        out = [self._encode(row, n, best, gap, ids, ends) for row in split]
+        out = [self._encode(row, own, n, best, gap, ids, ends) for row, own in zip(split, known, strict=True)]
         del best, gap, ids, ends
         return out
 
-    def _encode(self, row: list[str], n: int, best: np.ndarray, gap: np.ndarray, ids: np.ndarray, ends: np.ndarray) -> list[tuple[float, np.ndarray]]:
+    def _encode(self, row: list[str], own: np.ndarray, n: int, best: np.ndarray, gap: np.ndarray, ids: np.ndarray, ends: np.ndarray) -> list[tuple[float, np.ndarray]]:
         if not row:
             return [(0.0, np.zeros(0, np.int32))]
-        get = self.index.get
-        own = np.fromiter((get(c, -1) for c in row), np.int64, len(row))
         odd = np.flatnonzero(own < 0)
         gaps, scores = gap[own] if len(gap) else np.full(len(row), np.inf), best[own] if len(best) else np.zeros(len(row))
         starts, sizes = (ends[own], ends[own + 1] - ends[own]) if len(ends) > 1 else (np.zeros(len(row), np.int64),) * 2
@@ -312,15 +317,8 @@ class NBest:
 
     def decode(self, ids: np.ndarray | list[int]) -> str:
         """The text of a segmentation."""
-        out = bytearray()
-        byte = self.byte_of.get
-        for i in ids if isinstance(ids, list) else ids.tolist():
-            b = byte(i)
-            if b is None:
-                out += self.pieces[i].replace(MARK, " ").encode("utf-8", "surrogatepass")
-            else:
-                out.append(b)
-        text = out.decode("utf-8", "surrogatepass")
+        raw = self.raw
+        text = b"".join([raw[i] for i in (ids if isinstance(ids, list) else ids.tolist())]).decode("utf-8", "surrogatepass")
         return text[1:] if text.startswith(" ") else text
 
 
