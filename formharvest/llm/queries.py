@@ -77,5 +77,34 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_nbest_pieces, op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)} | {"pipeline": pipeline}
 
 
+#: Line dedup in SQL: duplicates by window, passages as islands of consecutive duplicates.
+LINE_DEDUP_SQL = r"""
+WITH cut AS (SELECT doc_id, string_split(text, chr(10)) AS parts FROM documents WHERE text <> ''),
+each AS (SELECT doc_id, unnest(parts) AS s, unnest(range(len(parts))) AS line FROM cut),
+placed AS (SELECT *, coalesce(sum(length(s) + 1) OVER (PARTITION BY doc_id ORDER BY line ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start,
+           trim(regexp_replace(lower(s), '[^\p{L}\p{N}]+', ' ', 'g')) AS norm FROM each),
+units AS (SELECT *, len(string_split(norm, ' ')) AS n_words, row_number() OVER (PARTITION BY doc_id ORDER BY line) AS place FROM placed WHERE norm <> ''),
+seen AS (SELECT *, row_number() OVER w AS nth, first_value(doc_id) OVER w AS first_doc_id, first_value(line) OVER w AS first_line, first_value(start) OVER w AS first_start
+         FROM units WINDOW w AS (PARTITION BY norm ORDER BY doc_id, line)),
+dups AS (SELECT *, place - row_number() OVER (PARTITION BY doc_id ORDER BY place) AS island FROM seen WHERE nth > 1),
+runs AS (SELECT *, sum(n_words) OVER (PARTITION BY doc_id, island) AS passage_words FROM dups)
+SELECT doc_id, CAST(line AS INT) AS line, CAST(start AS BIGINT) AS start, CAST(start + length(s) AS BIGINT) AS "end", CAST(n_words AS INT) AS n_words, CAST(passage_words AS INT) AS passage_words,
+       first_doc_id, CAST(first_line AS INT) AS first_line, CAST(first_start AS BIGINT) AS first_start
+FROM runs WHERE passage_words >= 50"""
+
+#: The Jaccard join in SQL: all pairs that share a shingle, then everything reachable by links.
+JACCARD_SQL = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x : x <> '') AS w FROM documents),
+grams AS (SELECT DISTINCT doc_id, g FROM (SELECT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i : array_to_string(w[i:i+4], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS g FROM words)),
+sizes AS (SELECT doc_id, count(*) AS n FROM grams GROUP BY 1),
+pairs AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM grams x JOIN grams y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY 1, 2),
+links AS (SELECT a, b FROM pairs JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * c >= 80 * (x.n + y.n - c)),
+ways AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+reach(doc_id, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT reach.doc_id, ways.b FROM reach JOIN ways ON reach.other = ways.a)
+SELECT r.doc_id, coalesce(max(n), 0) AS n_shingles, min(other) AS component_id FROM reach r LEFT JOIN sizes s ON r.doc_id = s.doc_id GROUP BY r.doc_id"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The operators that SQL can express; the others are tested against brute force, round trips and held-out labels."""
+    return {"op7_line_dedup": LINE_DEDUP_SQL, "op9_jaccard_join": JACCARD_SQL}
