@@ -50,18 +50,21 @@ def _letter_codes() -> np.ndarray:
     return _CACHE["codes"]
 
 
-def ngram_vectors() -> np.ndarray:
-    """+-1 vectors (int8) of all letter trigrams: rotate(L[a], 2) * rotate(L[b], 1) * L[c]."""
-    if "grams" not in _CACHE:
+def letter_vectors() -> tuple[np.ndarray, np.ndarray]:
+    """+-1 vectors (int8) of all letter pairs, rotate(L[a], 2) * rotate(L[b], 1), and of the letters L."""
+    if "pairs" not in _CACHE:
         rng = np.random.default_rng(SEED)
         letters = rng.integers(0, 2, (CODES, DIM), dtype=np.int8) * 2 - 1
         second, first = np.roll(letters, 1, axis=1), np.roll(letters, 2, axis=1)
-        pairs = (first[:, None, :] * second[None, :, :]).reshape(CODES * CODES, DIM)
-        grams = np.empty((CODES**3, DIM), np.int8)
-        for c in range(CODES):
-            grams[c::CODES] = pairs * letters[c]
-        _CACHE["grams"] = grams
-    return _CACHE["grams"]
+        _CACHE["letters"] = letters
+        _CACHE["pairs"] = (first[:, None, :] * second[None, :, :]).reshape(CODES * CODES, DIM)
+    return _CACHE["pairs"], _CACHE["letters"]
+
+
+def ngram_vectors(grams: np.ndarray) -> np.ndarray:
+    """Bound vectors of trigrams: rotate(L[a], 2) * rotate(L[b], 1) * L[c]."""
+    pairs, letters = letter_vectors()
+    return pairs[grams // CODES] * letters[grams % CODES]
 
 
 def ngram_counts(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -84,9 +87,9 @@ def ngram_counts(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray]]
 
 def bundle(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
     """Sum of n-gram vectors; in blocks, so that memory is bounded."""
-    table, total = ngram_vectors(), np.zeros(DIM, np.float64)
-    for i in range(0, len(grams), 4096):
-        total += counts[i : i + 4096].astype(np.float32) @ table[grams[i : i + 4096]].astype(np.float32)
+    total = np.zeros(DIM, np.float64)
+    for i in range(0, len(grams), 2048):
+        total += counts[i : i + 2048].astype(np.float32) @ ngram_vectors(grams[i : i + 2048]).astype(np.float32)
     return total
 
 

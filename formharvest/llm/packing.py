@@ -22,6 +22,7 @@ import json
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -56,10 +57,8 @@ class Encoder:
 
     def __init__(self, path: str) -> None:
         import tiktoken
-        from tokenizers import Tokenizer
 
-        self.slow = Tokenizer.from_file(path)
-        self.slow.encode_special_tokens = True
+        self.path = path
         with open(path, encoding="utf-8") as f:
             vocabulary = json.load(f)["model"]["vocab"]
         printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -68,6 +67,15 @@ class Encoder:
         ranks.pop(b"<|endoftext|>", None)
         self.fast = tiktoken.Encoding("byte_bpe", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
 
+    @cached_property
+    def slow(self):
+        """The reference engine, loaded when it is first needed."""
+        from tokenizers import Tokenizer
+
+        engine = Tokenizer.from_file(self.path)
+        engine.encode_special_tokens = True
+        return engine
+
     def __call__(self, text: str) -> list[int]:
         try:
             return self.fast.encode_ordinary(text)

@@ -53,6 +53,8 @@ ENCODINGS = (
 BANDS = (20, 32, 48, 64, 128)
 #: p-values are counted in bins of this many per factor of ten, down to 1e-30.
 BINS_PER_DECADE, DECADES = 8, 30
+#: Level of a stratum in which nothing is found.
+NEVER = 1 << 30
 
 _SETS = [(name, frozenset(a), {c: i for i, c in enumerate(a)}) for name, a in ENCODINGS]
 SPAN = T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("kind", T.StringType())])
@@ -121,13 +123,13 @@ def band(n: int) -> int:
     return sum(n >= b for b in BANDS) - 1
 
 
-def scan(docs: DataFrame) -> DataFrame:
-    """doc_id, n_chars, base spans and the candidate tokens of every text, with their battery."""
+def scan(docs: DataFrame, frequency: np.ndarray, alpha: float) -> DataFrame:
+    """doc_id, base spans and the candidate tokens of every text, each with its band and p-value bin (0: fails the battery)."""
     ship(docs.sparkSession)
-    row = T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("encoding", T.IntegerType()), T.StructField("battery_p", T.DoubleType()), T.StructField("token", T.StringType())])
+    row = T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("encoding", T.IntegerType()), T.StructField("band", T.IntegerType()), T.StructField("bin", T.IntegerType())])
     schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("base", T.ArrayType(SPAN)), T.StructField("candidates", T.ArrayType(row))])
     arrow_base = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("kind", pa.string())]))
-    arrow_candidates = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("encoding", pa.int32()), ("battery_p", pa.float64()), ("token", pa.string())]))
+    arrow_candidates = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("encoding", pa.int32()), ("band", pa.int32()), ("bin", pa.int32())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -136,7 +138,7 @@ def scan(docs: DataFrame) -> DataFrame:
                 for text in part.column(1).to_pylist():
                     text = text or ""
                     spans = base_spans(text)
-                    rows = [{"start": a, "end": b, "encoding": e, "battery_p": min(1.0, 3 * min(battery(text[a:b], e))), "token": text[a:b]} for a, b, e in candidates(text, spans)]
+                    rows = [{"start": a, "end": b, "encoding": e, "band": band(b - a), "bin": weigh(text[a:b], e, frequency, alpha)} for a, b, e in candidates(text, spans)]
                     bases.append([{"start": s, "end": e, "kind": k} for s, e, k in spans])
                     found.append(rows)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(bases, arrow_base), pa.array(found, arrow_candidates)], ["doc_id", "base", "candidates"])
@@ -176,39 +178,32 @@ def thresholds(bins: dict[tuple[int, int], dict[int, int]], fdr: float) -> dict[
     return out
 
 
-def fit_levels(found: DataFrame, frequency: np.ndarray, alpha: float, fdr: float) -> dict[tuple[int, int], int]:
-    """Benjamini-Hochberg levels by (encoding, length band) from all candidates of a ``scan``."""
+def weigh(token: str, encoding: int, frequency: np.ndarray, alpha: float) -> int:
+    """Bin of the p-value against text of a token that passes the battery; 0 for one that fails."""
+    return bin_of(text_p(token, encoding, frequency)) if min(1.0, 3 * min(battery(token, encoding))) >= alpha else 0
 
-    def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows = [(r["encoding"], r["battery_p"], r["token"]) for r in batch.to_pylist()]
-            bins = [bin_of(text_p(token, e, frequency)) if p >= alpha else 0 for e, p, token in rows]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([band(len(r[2])) for r in rows], pa.int32()), pa.array(bins, pa.int32())], ["encoding", "band", "bin"])
 
-    cells = found.select(F.explode("candidates").alias("c")).select("c.*").mapInArrow(weigh, "encoding int, band int, bin int").groupBy("encoding", "band", "bin").count()
+def fit_levels(found: DataFrame, fdr: float) -> dict[tuple[int, int], int]:
+    """Benjamini-Hochberg levels by (encoding, length band) from all candidates of a ``scan``."""
+    cells = found.select(F.explode("candidates").alias("c")).groupBy("c.encoding", "c.band", "c.bin").count()
     strata: dict[tuple[int, int], dict[int, int]] = {}
     for r in cells.collect():  # at most encodings x bands x bins cells
         strata.setdefault((r["encoding"], r["band"]), {})[r["bin"]] = r["count"]
     return thresholds(strata, fdr)
 
 
-def is_random(token: str, encoding: int, battery_p: float, frequency: np.ndarray, levels: dict[tuple[int, int], int], alpha: float) -> bool:
-    level = levels.get((encoding, band(len(token))))
-    return level is not None and battery_p >= alpha and bin_of(text_p(token, encoding, frequency)) >= level
-
-
 def find_secrets(docs: DataFrame, alpha: float = 0.001, fdr: float = 0.001) -> DataFrame:
     """doc_id, base spans and all spans (array of start, end, kind, in order) of every row."""
     frequency = character_frequency(docs)
-    found = stage(scan(docs), "secret-scan")
-    levels = fit_levels(found, frequency, alpha, fdr)
+    found = stage(scan(docs, frequency, alpha), "secret-scan")
+    levels = fit_levels(found, fdr)
     arrow_spans = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("kind", pa.string())]))
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             spans = []
             for base, candidates in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                more = [{"start": c["start"], "end": c["end"], "kind": "random"} for c in candidates if is_random(c["token"], c["encoding"], c["battery_p"], frequency, levels, alpha)]
+                more = [{"start": c["start"], "end": c["end"], "kind": "random"} for c in candidates if c["bin"] >= levels.get((c["encoding"], c["band"]), NEVER)]
                 spans.append(sorted(base + more, key=lambda s: (s["start"], KINDS.index(s["kind"]))))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(spans, arrow_spans)], ["doc_id", "base", "spans"])
 
@@ -252,27 +247,28 @@ def redact(docs: DataFrame, alpha: float = 0.001, fdr: float = 0.001) -> DataFra
     The levels are set once from the whole table and applied while reading it again, so texts are never shuffled.
     """
     frequency = character_frequency(docs)
-    levels = fit_levels(scan(docs), frequency, alpha, fdr)
+    levels = fit_levels(scan(docs, frequency, alpha), fdr)
 
     def clean(text: str | None) -> str | None:
         if not text:
             return text
         base = base_spans(text)
-        more = [(a, b, "random") for a, b, e in candidates(text, base) if is_random(text[a:b], e, min(1.0, 3 * min(battery(text[a:b], e))), frequency, levels, alpha)]
+        more = [(a, b, "random") for a, b, e in candidates(text, base) if weigh(text[a:b], e, frequency, alpha) >= levels.get((e, band(b - a)), NEVER)]
         return cut_spans(text, base + more) if base or more else text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             names = batch.schema.names
             at = names.index("text")
-            was = batch.column(at).to_pylist()
-            now = [clean(t) for t in was]
-            columns = list(batch.columns)
-            columns[at] = pa.array(now, batch.schema.field(at).type)
-            if "n_chars" in names:
-                k = names.index("n_chars")
-                columns[k] = pa.array([old if a == b else len(b) for a, b, old in zip(was, now, columns[k].to_pylist(), strict=True)], batch.schema.field(k).type)
-            yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
+            for part in slices(batch):
+                was = part.column(at).to_pylist()
+                now = [clean(t) for t in was]
+                columns = list(part.columns)
+                columns[at] = pa.array(now, part.schema.field(at).type)
+                if "n_chars" in names:
+                    k = names.index("n_chars")
+                    columns[k] = pa.array([old if a == b else len(b) for a, b, old in zip(was, now, columns[k].to_pylist(), strict=True)], part.schema.field(k).type)
+                yield pa.RecordBatch.from_arrays(columns, schema=part.schema)
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -196,7 +196,7 @@ def test_trigram_counts_and_cosine_by_hand():
         grams, counts = langid.ngram_counts(["zz", text, None])[1]
         assert dict(zip(grams.tolist(), counts.tolist())) == (want if any(own) else {})
     letters = np.random.default_rng(langid.SEED).integers(0, 2, (langid.CODES, langid.DIM), dtype=np.int8) * 2 - 1
-    g = langid.ngram_vectors()[(3 * langid.CODES + 4) * langid.CODES + 5]
+    g = langid.ngram_vectors(np.asarray([(3 * langid.CODES + 4) * langid.CODES + 5]))[0]
     assert (g == np.roll(letters[3], 2) * np.roll(letters[4], 1) * letters[5]).all()
 
 
