@@ -22,6 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from formharvest.llm import passage_dedup
 from formharvest.llm._io import ship, stage
 from formharvest.llm._text import slices
 
@@ -121,23 +122,24 @@ def passages(repeats: DataFrame, min_words: int) -> DataFrame:
 
 
 def cut(text: str, spans: list[tuple[int, int]]) -> str:
-    """The text without the given lines and their line feeds."""
+    """The text without the given spans (overlapping ones as one)."""
     out, at = [], 0
     for a, b in sorted(set(spans)):
-        if a < at:
-            continue
-        out.append(text[at:a])
-        at = b + 1 if b < len(text) else b
+        if a > at:
+            out.append(text[at:a])
+        at = max(at, b)
     return "".join([*out, text[at:]])
 
 
 def remove(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """The pipeline's stage: texts without their duplicate passages; n_chars follows, all rows and columns stay.
+    """The pipeline's stage: texts without their duplicate lines (and line feeds) and their repeated passages inside lines; n_chars follows, all rows and columns stay.
 
     Rows travel to their removal lists by a hash of id and text (texts move once).
     """
     ship(docs.sparkSession)
-    spans = stage(find(docs, min_words), "line-removals").groupBy("doc_id", "copy").agg(F.collect_set(F.struct("start", "end")).alias("_spans"))
+    lines_ = find(docs, min_words).select("doc_id", "copy", "start", (F.col("end") + 1).alias("end"))
+    found = lines_.unionByName(passage_dedup.find(docs, min_words).select("doc_id", "copy", "start", "end"))
+    spans = stage(found, "line-removals").groupBy("doc_id", "copy").agg(F.collect_set(F.struct("start", "end")).alias("_spans"))
     names = docs.columns
     # ids are enough to tell which rows are touched; the text's own digest tells rows of one id apart
     touched = spans.select(F.col("doc_id").alias("_id"), F.struct("copy", "_spans").alias("_cut")).groupBy("_id").agg(F.collect_list("_cut").alias("_cuts"))

@@ -1,0 +1,179 @@
+"""Substring dedup by word windows: passages that stand earlier in the corpus, wherever lines end.
+
+Words are runs of letters and digits, case folded character by character. A window of ``min_words`` words is a
+repeat if the same words stand at a smaller rank - (doc_id, start) - and the two don't overlap; a passage is a
+maximal union of overlapping repeats. The first occurrence is no repeat, so it stays.
+
+Comparing all windows would shuffle a hash for each word of the corpus. Equal windows have equal least shingles,
+so two passes do with fewer, and lose none:
+
+1. each run of windows with one least shingle gives that shingle; those that come up twice are marked in a bitmap
+   of fixed size (a cell shared by chance costs rows in pass 2, never a result);
+2. windows whose least shingle is marked give their own 64-bit digest, and the smallest rank of each digest is joined
+   to its other places.
+
+Edge cases: a text of fewer words has no window; null and empty texts neither; repeated rows with one id are ranked
+by a digest of their texts, rows equal in id and text count as one; a null id ranks last. Offsets are code points.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from formharvest.llm._io import ship, stage
+from formharvest.llm._text import _powers, mix64, slices
+
+MIN_WORDS = 50
+#: Bits of the bitmap (16 MB).
+BITS = 27
+#: Bytes of text that are worked on at once.
+SLICE = 1 << 18
+#: No letter or digit stands at or beyond this code point.
+POINTS = 0x40000
+
+_U64 = np.uint64
+_K = _U64(0xD6E8FEB86659FD93)
+_CACHE: dict[str, np.ndarray] = {}
+
+
+def _folds() -> np.ndarray:
+    """Case fold of each code point (0: neither letter nor digit); folds to several characters are not made."""
+    if "folds" not in _CACHE:
+        table = np.zeros(POINTS + 1, np.uint32)
+        for point in range(POINTS):
+            c = chr(point)
+            if c.isalnum():
+                low = c.casefold()
+                table[point] = ord(low) if len(low) == 1 else point
+        _CACHE["folds"] = table
+    return _CACHE["folds"]
+
+
+def words(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Hash, start and end of every word, and the offsets of each text's words; places count within the text."""
+    points = np.frombuffer("\0".join([*((t or "") for t in texts), ""]).encode("utf-32-le", "surrogatepass"), np.uint32)
+    folded = _folds()[np.minimum(points, POINTS)]
+    edge = np.flatnonzero(np.diff(np.concatenate(([False], folded != 0)).view(np.int8)))
+    starts, ends = edge[::2], edge[1::2]
+    up, down = _powers(len(points) + 1)
+    run = np.zeros(len(points) + 1, _U64)
+    np.cumsum(folded.astype(_U64) * up[:-1], out=run[1:])
+    hashes = mix64((run[ends] - run[starts]) * down[starts] + (ends - starts).astype(_U64))
+    heads = np.cumsum([0] + [len(t or "") + 1 for t in texts])
+    at = np.searchsorted(starts, heads)
+    base = np.repeat(heads[:-1], np.diff(at))
+    return hashes, starts - base, ends - base, at
+
+
+def _chain(hashes: np.ndarray, width: int) -> np.ndarray:
+    """Hash of the ``width`` words from each word on."""
+    n = len(hashes) - width + 1
+    out = hashes[:n].copy()
+    for i in range(1, width):
+        out *= _K
+        out += hashes[i : i + n]
+    return mix64(out)
+
+
+def _least(values: np.ndarray, width: int) -> np.ndarray:
+    """Least of the ``width`` values from each place on."""
+    out, have = values, 1
+    while have < width:
+        step = min(have, width - have)
+        out = np.minimum(out[:-step], out[step:])
+        have += step
+    return out
+
+
+def reach(min_words: int) -> int:
+    """Shingles of a window."""
+    return min_words - min_words // 3
+
+
+def least_shingles(hashes: np.ndarray, min_words: int) -> np.ndarray:
+    """The least shingle of each window of one text."""
+    return _least(_chain(hashes, min_words - reach(min_words) + 1), reach(min_words))
+
+
+def marks(docs: DataFrame, min_words: int) -> np.ndarray:
+    """Bitmap (2^BITS bits) of the least shingles that come up at two places or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, size=SLICE):
+                values, counts = [np.empty(0, _U64)], [np.empty(0, np.int64)]
+                hashes, _, _, at = words(part.column(0).to_pylist())
+                for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+                    if b - a >= min_words:
+                        least = least_shingles(hashes[a:b], min_words)
+                        edges = np.flatnonzero(np.concatenate(([True], least[1:] != least[:-1], [True])))
+                        values.append(least[edges[:-1]])
+                        # one place is least in ``reach`` windows in a row at most: a longer run has more than one
+                        counts.append(-(-np.diff(edges) // reach(min_words)))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(values).view(np.int64)), pa.array(np.concatenate(counts))], ["value", "n"])
+
+    seen = docs.select("text").mapInArrow(run, "value long, n long").groupBy("value").agg(F.sum("n").alias("n")).filter("n > 1")
+    cell = F.col("value").bitwiseAND(F.lit((1 << BITS) - 1))
+    packed = seen.select(F.shiftright(cell, 6).alias("at"), F.expr("shiftleft(1L, cast(value & 63 AS INT))").alias("bit")).groupBy("at").agg(F.expr("bit_or(bit)").alias("bits"))
+    bitmap = np.zeros(1 << (BITS - 6), np.int64)
+    found = packed.toArrow()  # 2^(BITS - 6) rows at most
+    bitmap[found.column("at").to_numpy()] = found.column("bits").to_numpy()
+    return bitmap
+
+
+def windows(docs: DataFrame, bitmap: np.ndarray, min_words: int) -> DataFrame:
+    """One row for each window whose least shingle is marked: digest, doc_id, copy, start, end."""
+    shared = docs.sparkSession.sparkContext.broadcast(bitmap)
+    low = _U64((1 << BITS) - 1)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cells = shared.value.view(_U64)
+        for batch in batches:
+            for part in slices(batch, size=SLICE):
+                texts = part.column(1).to_pylist()
+                hashes, starts, ends, at = words(texts)
+                for doc, text, a, b in zip(part.column(0).to_pylist(), texts, at[:-1].tolist(), at[1:].tolist(), strict=True):
+                    if b - a < min_words:
+                        continue
+                    place = least_shingles(hashes[a:b], min_words) & low
+                    hit = np.flatnonzero((cells[place >> _U64(6)] >> (place & _U64(63))) & _U64(1))
+                    if not len(hit):
+                        continue
+                    copy = xxhash.xxh3_64_intdigest(text.encode("utf-8", "surrogatepass")) >> 1
+                    digest = _chain(hashes[a:b], min_words)[hit].view(np.int64)
+                    same = [pa.array([x], pa.int64()).take(pa.array(np.zeros(len(hit), np.int32))) for x in (doc, copy)]
+                    yield pa.RecordBatch.from_arrays([pa.array(digest), *same, pa.array(starts[a + hit]), pa.array(ends[a + hit + min_words - 1])], ["digest", "doc_id", "copy", "start", "end"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "digest long, doc_id long, copy long, start long, end long")
+
+
+def find(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """The repeated passages: doc_id, copy, start, end and where their first window stands first (first_doc_id, first_start)."""
+    ship(docs.sparkSession)
+    found = stage(windows(docs, marks(docs, min_words), min_words), "passage-windows")
+    rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "copy", "start", "end")
+    first = stage(found.groupBy("digest").agg(F.min(rank).alias("first"), F.count(F.lit(1)).alias("seen")).filter("seen > 1").drop("seen"), "passage-first")
+    repeats = found.join(first.hint("merge"), "digest").filter(
+        ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("copy") == F.col("first.copy"))) | (F.col("start") >= F.col("first.end"))
+    )
+    own = repeats.groupBy("doc_id", "copy").agg(F.sort_array(F.collect_set(F.struct("start", "end", F.col("first.doc_id").alias("first_doc_id"), F.col("first.start").alias("first_start")))).alias("repeats"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ["doc_id", "copy", "start", "end", "first_doc_id", "first_start"]
+        for batch in batches:
+            for row in range(batch.num_rows):  # a text's repeats are no more than its words
+                cells = batch.column(2)[row].values
+                start, end = (cells.field(x).to_numpy(zero_copy_only=False) for x in ("start", "end"))
+                heads = np.flatnonzero(np.concatenate(([True], start[1:] >= end[:-1])))
+                tails = np.concatenate((heads[1:], [len(start)])) - 1
+                same = [batch.column(i).take(pa.array(np.full(len(heads), row))) for i in (0, 1)]
+                first_of = cells.take(pa.array(heads))
+                yield pa.RecordBatch.from_arrays([*same, pa.array(start[heads]), pa.array(end[tails]), first_of.field("first_doc_id"), first_of.field("first_start")], names)
+
+    return own.mapInArrow(run, "doc_id long, copy long, start long, end long, first_doc_id long, first_start long")

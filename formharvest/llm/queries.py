@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, quality_knn, secret_scan, toxicity
+from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, passage_dedup, quality_knn, secret_scan, toxicity
 from formharvest.llm._io import crc_mod, documents
 
 
@@ -51,6 +51,10 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.find(documents(spark, sf_dir)).drop("copy")
 
 
+def op7_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passage_dedup.find(documents(spark, sf_dir)).drop("copy")
+
+
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     return toxicity.predict(docs, toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
@@ -74,7 +78,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_nbest_pieces, op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)} | {"pipeline": pipeline}
+    return {f.__name__: f for f in (op1_nbest_pieces, op2_best_fit_packing, op3_language_id, op4_secret_scan, op5_fingerprint, op6_media_columns, op7_line_dedup, op7_passage_dedup, op8_toxicity, op9_jaccard_join, op10_quality_neighbours)} | {"pipeline": pipeline}
 
 
 #: Line dedup in SQL: duplicates by window, passages as islands of consecutive duplicates.

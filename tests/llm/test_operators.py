@@ -13,7 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, quality_knn, queries, secret_scan, toxicity
+from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, passage_dedup, quality_knn, queries, secret_scan, toxicity
 from formharvest.llm._text import shingle_sets
 from formharvest.llm.components import components
 
@@ -392,6 +392,40 @@ def test_line_removal(spark):
     assert got == {1: rows[0][1], 2: f"own two\nown end\n{short}", 3: "", 4: "z"}
 
 
+def passages_by_hand(rows, least):
+    """Covered places of each text by a scan of all word windows."""
+    first, out = {}, {}
+    for doc, text in sorted(rows, key=lambda r: r[0]):
+        spans = [m.span() for m in re.finditer(r"[^\W_]+", text or "")]
+        folded = ["".join(c.casefold() if len(c.casefold()) == 1 else c for c in text[a:b]) for a, b in spans]
+        for i in range(len(spans) - least + 1):
+            a, b = spans[i][0], spans[i + least - 1][1]
+            where, until = first.setdefault(tuple(folded[i : i + least]), (doc, b))
+            if where != doc or a >= until:
+                out.setdefault(doc, set()).update(range(a, b))
+    return out
+
+
+@pytest.mark.parametrize("least", [3, 20, 50])
+def test_passages_by_hand(spark, docs, least):
+    got = {}
+    for r in passage_dedup.find(spark.read.parquet(f"{SF}/documents.parquet"), least).collect():
+        span = set(range(r["start"], r["end"]))
+        assert not span & got.setdefault(r["doc_id"], set())
+        got[r["doc_id"]] |= span
+    assert got == passages_by_hand([(i, d["text"]) for i, d in docs.items()], least)
+
+
+def test_passage_inside_lines(spark):
+    passage = " ".join(f"w{i}" for i in range(60))
+    rows = [(1, f"first own words {passage} and its own end"), (2, f"second, {passage.upper()} - spliced"), (3, f"a\nb {passage.replace(' w30', chr(10) + 'w30')} c"), (4, "same " * 200), (5, f"near {' '.join(f'w{i}' for i in range(49))} miss")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {(r["doc_id"], r["start"], r["end"], r["first_doc_id"], r["first_start"]) for r in passage_dedup.find(frame).drop("copy").collect()}
+    n = len(passage)
+    assert got == {(2, 8, 8 + n, 1, 16), (3, 4, 4 + n, 1, 16), (4, 250, 999, 4, 0)}
+    assert {r["doc_id"]: r["text"] for r in line_dedup.remove(frame).collect()} == {1: rows[0][1], 2: "second,  - spliced", 3: "a\nb  c", 4: "same " * 50 + " ", 5: rows[4][1]}
+
+
 # -- 8 ------------------------------------------------------------------------------------------------------
 
 
