@@ -38,6 +38,8 @@ ASSIGN = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[
 ACCESS = re.compile(r"AKIA[A-Z0-9]{12,}")
 HEX = re.compile(r"[0-9a-f]{32,}")
 TOKEN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+#: Pieces of a token run: between ``=``, and between further separators.
+CUTS = tuple(re.compile(f"[{c}]{{20,}}") for c in ("A-Za-z0-9+/_-", "A-Za-z0-9_-", "A-Za-z0-9+/", "A-Za-z0-9"))
 KINDS = ("assign", "access", "hex", "random")
 #: Encodings in the order they are tried: name, alphabet.
 ENCODINGS = (
@@ -219,16 +221,33 @@ def join_spans(column: str):
     return F.array_join(F.transform(column, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
+def outside(a: int, b: int, base: list[tuple[int, int, str]]) -> Iterator[tuple[int, int]]:
+    """The parts of a..b that no base span (in order) covers."""
+    for s, e, _ in base:
+        if e > a and s < b:
+            if s > a:
+                yield a, s
+            a = max(a, e)
+    if a < b:
+        yield a, b
+
+
 def candidates(text: str, base: list[tuple[int, int, str]]) -> list[tuple[int, int, int]]:
-    """(start, end, encoding) of the token runs that overlap no base span."""
-    out = []
+    """(start, end, encoding) of the token runs and of their pieces between separators, without what base spans cover.
+
+    ``=`` ends a piece (padding, names before a value). A piece is weighed whole where an alphabet holds it, and so
+    is each of its own pieces between ``/ +``, between ``_ -`` and between all four: which of them belong to a key
+    can't be told from outside.
+    """
+    out = set()
     for m in TOKEN.finditer(text):
-        a, b = m.start(), m.start() + len(m.group().rstrip("="))
-        if b - a >= 20 and not any(s < b and a < e for s, e, _ in base):
-            code = infer_encoding(text[a:b])
-            if code is not None:
-                out.append((a, b, code))
-    return out
+        for a, b in outside(m.start(), m.end(), base):
+            for cut in CUTS:
+                for piece in cut.finditer(text, a, b):
+                    code = infer_encoding(piece.group())
+                    if code is not None:
+                        out.add((*piece.span(), code))
+    return sorted(out)
 
 
 def cut_spans(text: str, spans: list[tuple[int, int, str]]) -> str:

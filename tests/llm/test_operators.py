@@ -265,6 +265,17 @@ def test_battery_finds_random_tokens_and_leaves_text(spark):
     assert max(secret_scan.battery("ab" * 30, 3)[1:]) < 1e-3
 
 
+def test_candidates_are_parts_of_runs():
+    rng = random.Random(3)
+    draw = lambda n, k: "".join(rng.choice(secret_scan.ENCODINGS[k][1]) for _ in range(n))
+    key, plus, dash = draw(40, 5), "a/" + draw(40, 6) + "+b", "a-" + draw(40, 7) + "_b"
+    for text, want in [(f"sig={key}", key), (f"AccountKey={plus}==", plus), (f"my_own/{key}", key), (f"pre_{plus}", plus), (f"x+/{dash}", dash), (f"AKIAABCDEFGHIJKL/{key}", key), (f"{'0af1' * 8}/{key}", key), (f"{key}={key[::-1]}", key[::-1])]:
+        base = secret_scan.base_spans(text)
+        found = secret_scan.candidates(text, base)
+        assert want in {text[a:b].strip("/+") if want == key or want == key[::-1] else text[a:b] for a, b, _ in found}, text
+        assert all(b - a >= 20 and not any(x < b and a < y for x, y, _ in base) for a, b, _ in found)
+
+
 def test_benjamini_hochberg_levels():
     assert secret_scan.thresholds({(0, 0): {0: 90, 40: 10}}, 0.01) == {(0, 0): 40}
     assert secret_scan.thresholds({(0, 0): {0: 1000, 8: 1}}, 0.01) == {}
