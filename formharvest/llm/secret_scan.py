@@ -6,8 +6,8 @@ runs of token characters that look drawn at random from the encoding inferred fo
 * battery: chi-squared uniformity over the alphabet, a runs test about the median symbol and lag-1 serial
   correlation. A token must *pass* all three (Bonferroni level ``alpha``): a text-like token fails them.
 * a short text-like token passes such tests for want of power. So each token also has a p-value against
-  ordinary text: how likely symbols drawn with the corpus's own character frequencies would be as uniform
-  at this length. Benjamini-Hochberg over all tokens of the corpus, by encoding and length band, keeps the
+  ordinary text: the likelihood ratio of an even draw to the corpus's own neighbouring characters, which
+  grows with every symbol and so tells keys of 20 symbols too. Benjamini-Hochberg over all tokens of the corpus, by encoding and length band, keeps the
   expected share of false discoveries under ``fdr``.
 
 The p-values are counted in bins (rounded up, so control is conservative), a few hundred cells whatever
@@ -52,6 +52,11 @@ ENCODINGS = (
     ("base64", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"),
     ("base64url", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_"),
 )
+TOKEN_CHARACTER = re.compile(r"[A-Za-z0-9+/_-]")
+#: Weight of single-letter frequencies in those of pairs.
+PRIOR = 5.0
+#: Kinds that follow lower, upper, digit, separator in names and paths (snake and camel case): assumed, not measured.
+NAMES = np.asarray([[0.80, 0.06, 0.04, 0.10], [0.45, 0.45, 0.04, 0.06], [0.06, 0.04, 0.75, 0.15], [0.60, 0.20, 0.18, 0.02]])
 BANDS = (20, 32, 48, 64, 128)
 #: p-values are counted in bins of this many per factor of ten, down to 1e-30.
 BINS_PER_DECADE, DECADES = 8, 30
@@ -107,25 +112,56 @@ def battery(token: str, encoding: int) -> tuple[float, float, float]:
     return uniform, p_runs, 2 * _normal_tail(abs(r) * math.sqrt(n - 1))
 
 
-def text_p(token: str, encoding: int, frequency: np.ndarray) -> float:
-    """Chance that text symbols (corpus frequencies within the alphabet) come out as evenly as this token's."""
-    alphabet = ENCODINGS[encoding][1]
-    q = frequency[[ord(c) for c in alphabet]].astype(float) + 0.5
-    q /= q.sum()
-    n = len(token)
-    s2, s3 = float((q**2).sum()), float((q**3).sum())
-    counts = np.bincount([_SETS[encoding][2][c] for c in token], minlength=len(alphabet))
-    pairs = float((counts * (counts - 1)).sum()) / 2
-    mean = n * (n - 1) / 2 * s2
-    var = n * (n - 1) / 2 * (s2 - s2 * s2) + n * (n - 1) * (n - 2) * max(0.0, s3 - s2 * s2)
-    return _normal_tail(-(pairs + 0.5 - mean) / math.sqrt(var)) if var > 0 else 1.0
+def text_model(pairs: np.ndarray) -> np.ndarray:
+    """log10 chance of each ASCII character after each other inside a run of ordinary text.
+
+    Kind of character (lower, upper, digit, separator) given the kind before, then a letter given the letter before
+    whatever their case (a capital after a small letter starts a word), or a digit or separator by frequency.
+    Kinds are half the corpus's, half those of names and paths, which prose lacks. ``pairs``: counts of neighbours over the corpus.
+    """
+    alphabet = [c for c in range(128) if TOKEN_CHARACTER.fullmatch(chr(c))]
+    kind = {c: 0 if chr(c).islower() else 1 if chr(c).isupper() else 2 if chr(c).isdigit() else 3 for c in alphabet}
+    fold = {c: ord(chr(c).lower()) - 97 if kind[c] < 2 else 26 for c in alphabet}
+    kinds, letters, single = np.ones((4, 4)), np.zeros((27, 26)), np.ones(128)
+    for x in alphabet:
+        for y in alphabet:
+            n = float(pairs[x, y])
+            kinds[kind[x], kind[y]] += n
+            single[y] += n
+            if kind[x] < 2 and kind[y] < 2 and (kind[x], kind[y]) != (0, 1):
+                letters[fold[x], fold[y]] += n
+    for y in alphabet:
+        if kind[y] < 2:  # words start after blanks as well
+            letters[26, fold[y]] += float(pairs[[x for x in range(128) if not chr(x).isalpha()], y].sum())
+    common = letters.sum(axis=0) + 1
+    letters = (letters + PRIOR * common / common.sum()) / (letters.sum(axis=1, keepdims=True) + PRIOR)
+    kinds = (kinds / kinds.sum(axis=1, keepdims=True) + NAMES) / 2
+    rest = {k: sum(single[c] for c in alphabet if kind[c] == k) for k in (2, 3)}
+    size = {2: 10, 3: len(alphabet) - 62}
+    out = np.zeros((128, 128))
+    for x in alphabet:
+        for y in alphabet:
+            before = 26 if (kind[x], kind[y]) == (0, 1) else fold[x]
+            out[x, y] = kinds[kind[x], kind[y]] * (letters[before, fold[y]] if kind[y] < 2 else (single[y] / rest[kind[y]] + 1 / size[kind[y]]) / 2)
+    return np.log10(out, out=np.full((128, 128), -300.0), where=out > 0)
+
+
+def text_p(token: str, encoding: int, model: np.ndarray) -> float:
+    """Bound on the chance that text is so much likelier under an even draw than under the text model.
+
+    A likelihood ratio exceeds t with a chance of at most 1 / t under the model below the line (Markov), whatever
+    the length; the number of encodings pays for having chosen one by the token.
+    """
+    codes = np.frombuffer(token.encode("ascii"), np.uint8)
+    ratio = -(len(codes) - 1) * math.log10(len(ENCODINGS[encoding][1])) - float(model[codes[:-1], codes[1:]].sum())
+    return min(1.0, len(ENCODINGS) * 10.0 ** -min(ratio, 300.0)) if ratio > 0 else 1.0
 
 
 def band(n: int) -> int:
     return sum(n >= b for b in BANDS) - 1
 
 
-def scan(docs: DataFrame, frequency: np.ndarray, alpha: float) -> DataFrame:
+def scan(docs: DataFrame, model: np.ndarray, alpha: float) -> DataFrame:
     """doc_id, base spans and the candidate tokens of every text, each with its band and p-value bin (0: fails the battery)."""
     ship(docs.sparkSession)
     row = T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("encoding", T.IntegerType()), T.StructField("band", T.IntegerType()), T.StructField("bin", T.IntegerType())])
@@ -140,7 +176,7 @@ def scan(docs: DataFrame, frequency: np.ndarray, alpha: float) -> DataFrame:
                 for text in part.column(1).to_pylist():
                     text = text or ""
                     spans = base_spans(text)
-                    rows = [{"start": a, "end": b, "encoding": e, "band": band(b - a), "bin": weigh(text[a:b], e, frequency, alpha)} for a, b, e in candidates(text, spans)]
+                    rows = [{"start": a, "end": b, "encoding": e, "band": band(b - a), "bin": weigh(text[a:b], e, model, alpha)} for a, b, e in candidates(text, spans)]
                     bases.append([{"start": s, "end": e, "kind": k} for s, e, k in spans])
                     found.append(rows)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(bases, arrow_base), pa.array(found, arrow_candidates)], ["doc_id", "base", "candidates"])
@@ -148,22 +184,24 @@ def scan(docs: DataFrame, frequency: np.ndarray, alpha: float) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
 
-def character_frequency(docs: DataFrame) -> np.ndarray:
-    """Counts of the ASCII characters over all texts (workers count, Spark adds 128 cells up)."""
+def character_pairs(docs: DataFrame) -> np.ndarray:
+    """Counts of neighbouring ASCII characters over all texts (workers count, Spark adds 128 x 128 cells up)."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(128, np.int64)
+        total = np.zeros(1 << 16, np.int64)
         for batch in batches:
             for part in slices(batch):
-                data = np.frombuffer("".join(t for t in part.column(0).to_pylist() if t).encode("utf-8", "surrogatepass"), np.uint8)
-                total += np.bincount(data, minlength=256)[:128]
-        yield pa.RecordBatch.from_arrays([pa.array(range(128), pa.int32()), pa.array(total)], ["code", "n"])
+                data = np.frombuffer("\n".join(t for t in part.column(0).to_pylist() if t).encode("utf-8", "surrogatepass"), np.uint8).astype(np.uint16)
+                total += np.bincount(data[:-1] << 8 | data[1:], minlength=1 << 16)
+        total = total.reshape(256, 256)[:128, :128].ravel()
+        cells = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(cells.astype(np.int32)), pa.array(total[cells])], ["code", "n"])
 
-    out = np.zeros(128, np.int64)
+    out = np.zeros(128 * 128, np.int64)
     for r in docs.select("text").mapInArrow(run, "code int, n long").groupBy("code").agg(F.sum("n").alias("n")).collect():
         out[r["code"]] = r["n"]
-    return out
+    return out.reshape(128, 128)
 
 
 def thresholds(bins: dict[tuple[int, int], dict[int, int]], fdr: float) -> dict[tuple[int, int], int]:
@@ -180,9 +218,9 @@ def thresholds(bins: dict[tuple[int, int], dict[int, int]], fdr: float) -> dict[
     return out
 
 
-def weigh(token: str, encoding: int, frequency: np.ndarray, alpha: float) -> int:
+def weigh(token: str, encoding: int, model: np.ndarray, alpha: float) -> int:
     """Bin of the p-value against text of a token that passes the battery; 0 for one that fails."""
-    return bin_of(text_p(token, encoding, frequency)) if min(1.0, 3 * min(battery(token, encoding))) >= alpha else 0
+    return bin_of(text_p(token, encoding, model)) if min(1.0, 3 * min(battery(token, encoding))) >= alpha else 0
 
 
 def fit_levels(found: DataFrame, fdr: float) -> dict[tuple[int, int], int]:
@@ -196,8 +234,8 @@ def fit_levels(found: DataFrame, fdr: float) -> dict[tuple[int, int], int]:
 
 def find_secrets(docs: DataFrame, alpha: float = 0.001, fdr: float = 0.001) -> DataFrame:
     """doc_id, base spans and all spans (array of start, end, kind, in order) of every row."""
-    frequency = character_frequency(docs)
-    found = stage(scan(docs, frequency, alpha), "secret-scan")
+    model = text_model(character_pairs(docs))
+    found = stage(scan(docs, model, alpha), "secret-scan")
     levels = fit_levels(found, fdr)
     arrow_spans = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("kind", pa.string())]))
 
@@ -265,14 +303,14 @@ def redact(docs: DataFrame, alpha: float = 0.001, fdr: float = 0.001) -> DataFra
 
     The levels are set once from the whole table and applied while reading it again, so texts are never shuffled.
     """
-    frequency = character_frequency(docs)
-    levels = fit_levels(scan(docs, frequency, alpha), fdr)
+    model = text_model(character_pairs(docs))
+    levels = fit_levels(scan(docs, model, alpha), fdr)
 
     def clean(text: str | None) -> str | None:
         if not text:
             return text
         base = base_spans(text)
-        more = [(a, b, "random") for a, b, e in candidates(text, base) if weigh(text[a:b], e, frequency, alpha) >= levels.get((e, band(b - a)), NEVER)]
+        more = [(a, b, "random") for a, b, e in candidates(text, base) if weigh(text[a:b], e, model, alpha) >= levels.get((e, band(b - a)), NEVER)]
         return cut_spans(text, base + more) if base or more else text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -276,6 +276,19 @@ def test_candidates_are_parts_of_runs():
         assert all(b - a >= 20 and not any(x < b and a < y for x, y, _ in base) for a, b, _ in found)
 
 
+@pytest.mark.parametrize("length", [20, 24, 32, 40])
+def test_recall_of_random_tokens_by_length(spark, docs, length):
+    rng = random.Random(length)
+    model = secret_scan.text_model(secret_scan.character_pairs(spark.read.parquet(f"{SF}/documents.parquet")))
+    for code, (name, alphabet) in enumerate(secret_scan.ENCODINGS):
+        if name in ("base32", "base36", "alnum", "base64", "base64url"):
+            drawn = ["".join(rng.choice(alphabet) for _ in range(length)) for _ in range(200)]
+            bins = [secret_scan.weigh(x, secret_scan.infer_encoding(x), model, 0.001) for x in drawn]
+            assert np.mean([10 ** (-b / secret_scan.BINS_PER_DECADE) <= 1e-5 for b in bins]) >= 0.9, name
+    text = ["internationalisation", "INTERNATIONALISATION", "someLongerVariableNameInCode", "words_in_a_row_and_more_of_them", "another/longer/path/of/words", "2023-01-15-10-22-33-0001-00"]
+    assert all(secret_scan.text_p(x, secret_scan.infer_encoding(x), model) > 1e-3 for x in text)
+
+
 def test_benjamini_hochberg_levels():
     assert secret_scan.thresholds({(0, 0): {0: 90, 40: 10}}, 0.01) == {(0, 0): 40}
     assert secret_scan.thresholds({(0, 0): {0: 1000, 8: 1}}, 0.01) == {}
