@@ -27,6 +27,8 @@ from formharvest.llm._text import slices
 
 DIM = 1024
 CODES = 48  # 0 is the word gap, 1-26 a-z, the rest by code point
+#: No letter stands at or beyond this code point.
+LETTERS = 0x40000
 SEED = 20_240_611
 #: Languages that a model may hold (bounds what the driver gathers).
 MAX_LANGS = 2_000
@@ -37,15 +39,16 @@ _CACHE: dict[str, np.ndarray] = {}
 
 
 def _letter_codes() -> np.ndarray:
-    """Code of each code point below 65536 after case folding (0: not a letter)."""
+    """Code of each code point below LETTERS after case folding (0: not a letter)."""
     if "codes" not in _CACHE:
-        table = np.zeros(65537, np.uint8)
-        for point in range(65536):
+        table = np.zeros(LETTERS + 1, np.uint8)  # the last entry: all beyond, no letters
+        for point in range(LETTERS):
             c = chr(point)
-            if c.isalpha():
+            if point >= 65536:
+                table[point] = 27 if c.isalpha() else 0  # letters of rare scripts share one code
+            elif c.isalpha():
                 low = c.lower()[0]
                 table[point] = ord(low) - 96 if "a" <= low <= "z" else 27 + ord(low) % (CODES - 27)
-        table[65536] = 27  # beyond the basic plane: letters of rare scripts share one code
         _CACHE["codes"] = table
     return _CACHE["codes"]
 
@@ -70,7 +73,7 @@ def ngram_vectors(grams: np.ndarray) -> np.ndarray:
 def ngram_counts(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray]]:
     """(trigram ids, counts) of each text; runs of other characters are one gap, and a text starts and ends with one."""
     points = np.frombuffer("\0".join(["", *((t or "") for t in texts), ""]).encode("utf-32-le", "surrogatepass"), np.uint32)
-    codes = _letter_codes()[np.minimum(points, 65536)]
+    codes = _letter_codes()[np.minimum(points, LETTERS)]
     keep = np.concatenate(([True], (codes[1:] != 0) | (codes[:-1] != 0)))
     ends = np.cumsum([0] + [len(t or "") + 1 for t in texts])  # the separators' places; a gap beside one is the same gap
     place = np.cumsum(keep) - 1

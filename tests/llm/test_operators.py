@@ -200,6 +200,17 @@ def test_trigram_counts_and_cosine_by_hand():
     assert (g == np.roll(letters[3], 2) * np.roll(letters[4], 1) * letters[5]).all()
 
 
+def test_only_letters_count(spark):
+    assert not any(chr(c).isalpha() for c in range(langid.LETTERS, 0x110000))
+    table = langid._letter_codes()
+    assert all((table[c] > 0) == chr(c).isalpha() for c in range(langid.LETTERS)) and table[-1] == 0
+    rows = [(1, "\U0001f600 12 \U0001f680\U0010ffff", "en"), (2, "plain words here \U0001f600", "en"), (3, "\U00020000\U00020001", "zh")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.predict(frame, langid.fit(frame)).collect()}
+    assert got[1] == ("und", 0.0) and got[2][0] == "en" and got[3][0] == "zh"
+    assert {r["doc_id"] for r in langid.reject_unidentified(frame).collect()} == {2, 3}
+
+
 # -- 4 ------------------------------------------------------------------------------------------------------
 
 
