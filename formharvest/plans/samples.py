@@ -17,7 +17,7 @@ from pyspark.sql.window import Window
 
 from formharvest.plans.space import Walk, batch_size, seeded_order, space_size
 
-#: Largest space that the exact greedy plan searches; beyond, the randomised diagonal takes its place.
+#: Largest space that the exact greedy plan searches; beyond, it raises an error.
 EXACT_LIMIT = 20_000
 
 
