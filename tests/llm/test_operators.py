@@ -13,7 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, passage_dedup, quality_knn, queries, secret_scan, toxicity
+from formharvest.llm import fingerprints, jaccard_join, langid, line_dedup, media, nbest_pieces, packing, quality_knn, queries, secret_scan, toxicity
 from formharvest.llm._text import shingle_sets
 from formharvest.llm.components import components
 
@@ -394,37 +394,76 @@ def test_sniffing_and_carving(spark):
 # -- 7 ------------------------------------------------------------------------------------------------------
 
 
-def removals_by_hand(rows, least):
-    seen, out = set(), set()
-    for doc, text in sorted(rows, key=lambda r: r[0]):
-        dup, run = [], []
-        units = [(a, b, line_dedup.normal(text[a:b])) for a, b in line_dedup.lines(text or "") if line_dedup.normal(text[a:b])]
-        for a, b, words in units:
-            dup.append(words in seen)
-            seen.add(words)
-        for (a, b, words), d in [*zip(units, dup), ((0, 0, ""), False)]:
-            if d:
-                run.append((a, b, len(words.split())))
-            else:
-                if sum(x[2] for x in run) >= least:
-                    out |= {(doc, a, b) for a, b, _ in run}
-                run = []
+PASSAGE = " ".join(f"w{i}" for i in range(60))
+
+
+def units_by_hand(text):
+    """(line, words with their places) of every unit, word by word."""
+    out = []
+    at = 0
+    for line in text.split("\n"):
+        found = [(m.start() + at, m.end() + at, m.group().lower()) for m in re.finditer(r"[^\W_]+", line)]
+        numbers = [(sum(map(ord, w)) * line_dedup.PLAIN + sum(k * ord(c) for k, c in enumerate(w, 1)) * line_dedup.PLACED) % line_dedup.MODULUS for _, _, w in found]
+        own = []
+        for i, word in enumerate(found):
+            own.append(word)
+            before, after = numbers[max(0, i - line_dedup.RADIUS) : i], numbers[i + 1 : i + 1 + line_dedup.RADIUS]
+            if i + 1 == len(found) or (all(numbers[i] < x for x in before) and all(numbers[i] <= x for x in after)):
+                out += [own[k : k + line_dedup.LONGEST] for k in range(0, len(own), line_dedup.LONGEST)]
+                own = []
+        at += len(line) + 1
     return out
 
 
-@pytest.mark.parametrize("least", [1, 20, 50])
-def test_line_dedup_by_hand(spark, docs, least):
-    frame = spark.read.parquet(f"{SF}/documents.parquet")
-    got = {(r["doc_id"], r["start"], r["end"]) for r in line_dedup.find(frame, least).collect()}
-    assert got == removals_by_hand([(i, d["text"]) for i, d in docs.items()], least)
+def test_units_by_hand(docs):
+    texts = [d["text"] for d in docs.values()] + [PASSAGE, "", None, "a", "\n\n", "same " * 100, "x\0y z"]
+    for i in range(0, len(texts), 37):
+        u = line_dedup.Units(texts[i : i + 37])
+        got = {}
+        for k in range(len(u.head)):
+            place = got.setdefault(int(u.text[k]), [])
+            assert u.place[k] == len(place) and u.word[k] == sum(place)
+            place.append(int(u.tail[k] - u.head[k]))
+        for k, text in enumerate(texts[i : i + 37]):
+            if text and "\0" not in text:
+                want = units_by_hand(text)
+                assert got.get(k, []) == [len(x) for x in want]
+                mine = np.flatnonzero(u.text == k)
+                assert [(int(u.starts[u.head[j]]), int(u.ends[u.tail[j] - 1])) for j in mine] == [(x[0][0], x[-1][1]) for x in want]
+
+
+def test_line_dedup_is_its_sql(spark):
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{SF}/documents.parquet'")
+    want = con.execute(queries.LINE_DEDUP_SQL)
+    names = [x[0] for x in want.description]
+    assert {tuple(r[n] for n in names) for r in queries.op7_line_dedup(spark, SF).collect()} == set(want.fetchall())
 
 
 def test_line_removal(spark):
-    passage = " ".join(f"w{i}" for i in range(60))
     short = "All rights reserved."
-    rows = [(1, f"own one\n{passage}\n{short}"), (2, f"own two\n{passage.upper()}!\nown end\n{short}"), (3, passage), (4, f"{passage}\n{passage}\nz")]
+    rows = [(1, f"own one\n{PASSAGE}\n{short}"), (2, f"own two\n{PASSAGE.upper()}!\nown end\n{short}"), (3, PASSAGE), (4, f"{PASSAGE}\n{PASSAGE}\nz")]
     got = {r["doc_id"]: r["text"] for r in line_dedup.remove(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got == {1: rows[0][1], 2: f"own two\nown end\n{short}", 3: "", 4: "z"}
+    assert got == {1: rows[0][1], 2: f"own two\n!\nown end\n{short}", 3: "", 4: "\nz"}
+
+
+def test_passages_that_start_and_end_inside_lines(spark):
+    """Spliced into lines of own text, in other case, with other punctuation and with a line feed inside; 49 words stay."""
+    rng = random.Random(4)
+    words = ["".join(rng.choice("abcdefgh") for _ in range(rng.randrange(2, 8))) for _ in range(200)]
+    passage, short = words[:70], words[100:149]
+    own = lambda n: " ".join("".join(rng.choice("klmnop") for _ in range(5)) for _ in range(n))
+    plain = " ".join(passage)
+    rows = [(1, f"{own(9)} {plain} {own(8)}"), (2, f"{own(4)} {plain.upper()} {own(20)}"), (3, f"{own(30)} {', '.join(passage)} {own(3)}"), (4, f"{own(5)} {' '.join(passage[:33])}\n{' '.join(passage[33:])} {own(2)}")]
+    rows += [(5, f"{own(5)} {' '.join(short)} {own(5)}"), (6, f"{own(5)} {' '.join(short)} {own(5)}")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {r["doc_id"]: r for r in line_dedup.find(frame).collect()}
+    assert set(found) == {2, 3, 4} and all(60 <= r["n_words"] <= 70 for r in found.values()), found
+    left = {r["doc_id"]: r["text"].lower() for r in line_dedup.remove(frame).collect()}
+    assert all(left[i] == t for i, t in rows if i in (1, 5, 6))
+    assert all(len(set(passage) & set(re.findall(r"\w+", left[i]))) <= 10 for i in (2, 3, 4))
 
 
 def passages_by_hand(rows, least):
@@ -441,24 +480,16 @@ def passages_by_hand(rows, least):
     return out
 
 
-@pytest.mark.parametrize("least", [3, 20, 50])
-def test_passages_by_hand(spark, docs, least):
+def test_units_find_the_passages_that_a_scan_of_all_windows_finds(spark):
+    folder = "/root/testdata/sf0.01/documents.parquet"
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(folder).select("doc_id", "text").collect()]
+    want = passages_by_hand(rows, 50)
     got = {}
-    for r in passage_dedup.find(spark.read.parquet(f"{SF}/documents.parquet"), least).collect():
-        span = set(range(r["start"], r["end"]))
-        assert not span & got.setdefault(r["doc_id"], set())
-        got[r["doc_id"]] |= span
-    assert got == passages_by_hand([(i, d["text"]) for i, d in docs.items()], least)
-
-
-def test_passage_inside_lines(spark):
-    passage = " ".join(f"w{i}" for i in range(60))
-    rows = [(1, f"first own words {passage} and its own end"), (2, f"second, {passage.upper()} - spliced"), (3, f"a\nb {passage.replace(' w30', chr(10) + 'w30')} c"), (4, "same " * 200), (5, f"near {' '.join(f'w{i}' for i in range(49))} miss")]
-    frame = spark.createDataFrame(rows, "doc_id long, text string")
-    got = {(r["doc_id"], r["start"], r["end"], r["first_doc_id"], r["first_start"]) for r in passage_dedup.find(frame).drop("copy").collect()}
-    n = len(passage)
-    assert got == {(2, 8, 8 + n, 1, 16), (3, 4, 4 + n, 1, 16), (4, 250, 999, 4, 0)}
-    assert {r["doc_id"]: r["text"] for r in line_dedup.remove(frame).collect()} == {1: rows[0][1], 2: "second,  - spliced", 3: "a\nb  c", 4: "same " * 50 + " ", 5: rows[4][1]}
+    for r in line_dedup.find(spark.read.parquet(folder)).collect():
+        got.setdefault(r["doc_id"], set()).update(range(r["start"], r["end"]))
+    assert len(set(want) & set(got)) >= 0.95 * len(want)
+    assert sum(len(want[i] & got.get(i, set())) for i in want) >= 0.95 * sum(map(len, want.values()))
+    assert len(set(got) - set(want)) <= 0.02 * len(rows)
 
 
 # -- 8 ------------------------------------------------------------------------------------------------------
