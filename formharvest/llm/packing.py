@@ -52,7 +52,8 @@ class Encoder:
     """Ids of the byte-level BPE file at ``path``.
 
     The file's merges are applied by the faster of two engines that give the same ids (held by a test);
-    a text that the first can't take goes to the second.
+    a text that the first can't take goes to the second, and so do all texts where the file's added tokens take
+    blanks beside them or stand for words only.
     """
 
     def __init__(self, path: str) -> None:
@@ -60,25 +61,30 @@ class Encoder:
 
         self.path = path
         with open(path, encoding="utf-8") as f:
-            vocabulary = json.load(f)["model"]["vocab"]
+            content = json.load(f)
+        vocabulary, added = content["model"]["vocab"], content.get("added_tokens") or []
+        #: Tokens that stand for their literal text wherever it comes up, as in the file's own engine.
+        special = {t["content"]: t["id"] for t in added}
+        plain = not any(t["lstrip"] or t["rstrip"] or t["single_word"] or t["normalized"] for t in added)
         printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
         byte_of = {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(printable))}
         ranks = {bytes(byte_of[c] for c in token): i for token, i in vocabulary.items() if all(c in byte_of for c in token)}
-        ranks.pop(b"<|endoftext|>", None)
-        self.fast = tiktoken.Encoding("byte_bpe", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
+        for token in special:
+            ranks.pop(token.encode(), None)
+        self.fast = tiktoken.Encoding("byte_bpe", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens=special) if plain else None
 
     @cached_property
     def slow(self):
         """The reference engine, loaded when it is first needed."""
         from tokenizers import Tokenizer
 
-        engine = Tokenizer.from_file(self.path)
-        engine.encode_special_tokens = True
-        return engine
+        return Tokenizer.from_file(self.path)
 
     def __call__(self, text: str) -> list[int]:
+        if self.fast is None:
+            return self.slow.encode(text, add_special_tokens=False).ids
         try:
-            return self.fast.encode_ordinary(text)
+            return self.fast.encode(text, allowed_special="all")
         except BaseException as error:  # the engine panics on a few extreme inputs
             if isinstance(error, (KeyboardInterrupt, SystemExit, MemoryError)):
                 raise
@@ -136,7 +142,11 @@ class Limits:
         return np.asarray([self.tokens, self.documents, self.attention], np.int64)
 
 
-def plan(histogram: dict[int, int], limits: Limits, rule: str = "norm", weights: tuple[float, float, float] = (1.0, 0.0, 0.0)) -> list[tuple[int, int, int, int, int, int]]:
+#: Weights of tokens, documents and attention cost in the score, each as a share of its limit.
+WEIGHTS = (1.0, 0.25, 0.25)
+
+
+def plan(histogram: dict[int, int], limits: Limits, rule: str = "norm", weights: tuple[float, float, float] = WEIGHTS) -> list[tuple[int, int, int, int, int, int]]:
     """Best-fit plan for so many pieces of each length.
 
     Rows: (length, first rank, pieces, first sequence, pieces per sequence, offset in the sequence).
@@ -192,7 +202,7 @@ def plan(histogram: dict[int, int], limits: Limits, rule: str = "norm", weights:
     return out
 
 
-def pack(pieces: DataFrame, limits: Limits | None = None, rule: str = "norm", weights: tuple[float, float, float] = (1.0, 0.0, 0.0)) -> DataFrame:
+def pack(pieces: DataFrame, limits: Limits | None = None, rule: str = "norm", weights: tuple[float, float, float] = WEIGHTS) -> DataFrame:
     """Adds sequence_id and offset to a table with doc_id, piece and length (other columns stay)."""
     limits = limits or Limits()
     spark = pieces.sparkSession
