@@ -4,9 +4,9 @@ Each letter code has a random +-1 vector. An n-gram binds the letters' vectors,
 by its place, by elementwise product; a text bundles (adds) the vectors of its n-grams; a language's
 prototype bundles all its training texts. A text gets the language whose prototype has the largest cosine.
 
-Bundling is linear, so training needs only n-gram counts per language: workers count, Spark adds up, and
-the driver (languages x alphabet^3 cells at most) turns the sums into prototypes. Texts are compared by
-their full vectors.
+Bundling is linear, so training needs only n-gram counts per language: workers count, Spark adds up, one task a
+language turns its cells (alphabet^3 at most) into a prototype, and the driver gathers the prototypes (8 kB a language).
+Texts are compared by their full vectors.
 
 Edge cases: text null, empty or without a letter: ``und`` with score 0; no training rows: ``und`` for all;
 languages tie: the alphabetically first; equal texts always get equal answers; a training row needs a
@@ -26,14 +26,18 @@ from formharvest.llm._io import ship
 from formharvest.llm._text import slices
 
 DIM = 1024
-CODES = 48  # 0 is the word gap, 1-26 a-z, the rest by code point
+CODES = 64  # 0 is the word gap, 1-26 a-z, the rest by code point
 #: No letter stands at or beyond this code point.
 LETTERS = 0x40000
 SEED = 20_240_611
-#: Languages that a model may hold (bounds what the driver gathers).
-MAX_LANGS = 2_000
 #: Sharpness of the score's softmax over cosines.
-SHARPNESS = 24.0
+SHARPNESS = 12.0
+#: The pipeline's filter: a text of at least ENOUGH n-grams is in none of the languages if all its cosines are under FLOOR.
+#: (A vector unlike all prototypes has cosines of about 1 / sqrt(DIM) = 0.03; of 10,000 texts in the learnt languages, those
+#: of more than 200 n-grams have 0.25 and more.)
+FLOOR, ENOUGH = 0.08, 200
+#: Languages whose counts a worker holds at once (2 MB each).
+HELD = 16
 
 _CACHE: dict[str, np.ndarray] = {}
 
@@ -44,9 +48,7 @@ def _letter_codes() -> np.ndarray:
         table = np.zeros(LETTERS + 1, np.uint8)  # the last entry: all beyond, no letters
         for point in range(LETTERS):
             c = chr(point)
-            if point >= 65536:
-                table[point] = 27 if c.isalpha() else 0  # letters of rare scripts share one code
-            elif c.isalpha():
+            if c.isalpha():
                 low = c.lower()[0]
                 table[point] = ord(low) - 96 if "a" <= low <= "z" else 27 + ord(low) % (CODES - 27)
         _CACHE["codes"] = table
@@ -114,41 +116,45 @@ def fit(docs: DataFrame, where: Column | None = None) -> tuple[list[str], np.nda
             for part in slices(batch):
                 for lang, (grams, counts) in zip(part.column(0).to_pylist(), ngram_counts(part.column(1).to_pylist()), strict=True):
                     if lang not in sums:
-                        if len(sums) >= 64:  # bounded memory: pass on what is there
+                        if len(sums) >= HELD:  # bounded memory: pass on what is there
                             yield out(next(iter(sums)))
                         sums[lang] = np.zeros(CODES**3, np.int64)
                     sums[lang][grams] += counts
         for lang in list(sums):
             yield out(lang)
 
+    def prototype(table: pa.Table) -> pa.Table:
+        order = np.argsort(table.column("gram").to_numpy())
+        n = table.column("n").to_numpy()[order].astype(np.float64)
+        total = bundle(table.column("gram").to_numpy()[order].astype(np.int64), n / n.sum())
+        return pa.table({"lang": table.column("lang").slice(0, 1), "prototype": pa.array([total / (np.linalg.norm(total) or 1)], pa.list_(pa.float64()))})
+
     cells = rows.mapInArrow(run, "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    found = cells.groupBy("lang").agg(F.sort_array(F.collect_list(F.struct("gram", "n"))).alias("cells")).limit(MAX_LANGS + 1).collect()
-    if len(found) > MAX_LANGS:
-        raise ValueError(f"more than {MAX_LANGS} languages")
-    found.sort(key=lambda r: r["lang"])
-    prototypes = np.zeros((len(found), DIM))
-    for i, r in enumerate(found):
-        total = bundle(np.asarray([c["gram"] for c in r["cells"]], np.int64), np.asarray([c["n"] for c in r["cells"]], np.float64) / sum(c["n"] for c in r["cells"]))
-        prototypes[i] = total / (np.linalg.norm(total) or 1)
-    return [r["lang"] for r in found], prototypes
+    found = sorted(cells.groupBy("lang").applyInArrow(prototype, "lang string, prototype array<double>").collect(), key=lambda r: r["lang"])
+    return [r["lang"] for r in found], np.asarray([r["prototype"] for r in found]).reshape(-1, DIM)
 
 
-def classify(texts: list[str | None], model: tuple[list[str], np.ndarray]) -> list[tuple[str, float, float]]:
-    """(language, score, cosine) of each text."""
+def judge(texts: list[str | None], model: tuple[list[str], np.ndarray]) -> list[tuple[str, float, float, int]]:
+    """(language, score, cosine, n-grams) of each text."""
     langs, prototypes = model
     out = []
     for grams, counts in ngram_counts(texts):
         if not len(grams) or not langs:
-            out.append(("und", 0.0, 0.0))
+            out.append(("und", 0.0, 0.0, int(counts.sum())))
             continue
         own = bundle(grams, counts)
         cos = prototypes @ own / (np.linalg.norm(own) or 1)
         best = int(np.argmax(cos))
         share = np.exp(SHARPNESS * (cos - cos[best]))
-        out.append((langs[best], float(1 / share.sum()), float(cos[best])))
+        out.append((langs[best], float(1 / share.sum()), float(cos[best]), int(counts.sum())))
     return out
 
 
+def classify(texts: list[str | None], model: tuple[list[str], np.ndarray]) -> list[tuple[str, float, float]]:
+    """(language, score, cosine) of each text."""
+    return [x[:3] for x in judge(texts, model)]
+
+
 def predict(docs: DataFrame, model: tuple[list[str], np.ndarray]) -> DataFrame:
     """doc_id, lang_pred, score (softmax of the cosines), cosine of each row."""
     ship(docs.sparkSession)
@@ -163,18 +169,24 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray]) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double, cosine double")
 
 
-def reject_unidentified(docs: DataFrame) -> DataFrame:
-    """The pipeline's filter: rows in which a language can be told stay, with all their columns.
+def reject_unidentified(docs: DataFrame, floor: float = FLOOR, enough: int = ENOUGH) -> DataFrame:
+    """The pipeline's filter: rows in one of the learnt languages stay, with all their columns.
 
-    Only ``und`` goes (null, empty or letterless texts): a document is clean until shown otherwise. The
-    profile is learnt from the rows' own non-null ``lang``.
+    A document is clean until shown otherwise. Two kinds go: those without a letter (null and empty ones too), and
+    those of at least ``enough`` n-grams whose best cosine is under ``floor`` - long enough to judge, and like none
+    of the languages (encoded data, a script or language that no labelled row has). Shorter texts stay
+    whatever their cosine. The profiles are learnt from the rows' own non-null ``lang``; where there is none,
+    all rows with a letter stay.
     """
     model = fit(docs)
 
+    def keeps(lang: str, score: float, cosine: float, grams: int) -> bool:
+        return grams > 0 and (not model[0] or grams < enough or cosine >= floor)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at = batch.schema.names.index("text")
             for part in slices(batch):
-                yield part.filter(pa.array([lang != "und" for lang, _, _ in classify(part.column(at).to_pylist(), model)], pa.bool_()))
+                yield part.filter(pa.array([keeps(*x) for x in judge(part.column(at).to_pylist(), model)], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
