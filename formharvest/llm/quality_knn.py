@@ -8,9 +8,10 @@ a block of documents with all of them as one matrix product and let the ``k`` ne
 similarity as weight. Every document is compared with every labelled vector: the voting is exact.
 
 Edge cases: null and empty texts are a vector of their surface counts alone and are scored like any other;
-without labelled rows every score is 0.5; equal texts have equal scores; ties among neighbours go to the
-smaller position in the (hash-ordered) labelled list; a null label or text isn't learnt from; other columns
-are ignored; an empty table gives an empty result.
+without labelled rows every score is 0.5; equal texts have equal scores, whatever stands beside them in a block: all
+products are of whole numbers small enough that every order of summing gives the same; ties among neighbours go to
+the smaller position in the labelled list (by id); a null label or text isn't learnt from; of rows that share an id one
+text (the least) is learnt from; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ SURFACE = 14
 MAX_LABELLED = 4_000
 RANK = 96
 NEIGHBOURS = 25
+#: Bits of the whole numbers that stand for cells, the projection's entries and vectors.
+CELL_BITS, MAP_BITS, VECTOR_BITS = 16, 20, 15
 #: Vote weight: max(0, cosine) to this power.
 POWER = 8
 
@@ -104,27 +107,36 @@ def surface(texts: list[str | None], classes: np.ndarray) -> np.ndarray:
 
 @dataclass(frozen=True)
 class Model:
-    projection: np.ndarray  # features -> latent, with the idf weights
+    projection: np.ndarray  # features -> latent, with the idf weights; whole numbers, unit to one
     centre: np.ndarray
     scale: np.ndarray
-    vectors: np.ndarray  # unit latent vectors of the labelled texts
+    unit: float
+    vectors: np.ndarray  # unit latent vectors of the labelled texts, times 2^VECTOR_BITS
     labels: np.ndarray
     prior: float
 
     def latent(self, texts: list[str | None]) -> np.ndarray:
+        """Unit vectors times 2^VECTOR_BITS, as whole numbers in doubles.
+
+        Rows of cells are at most 1 long, so a sum of products stays under 2^(CELL_BITS + MAP_BITS) times the
+        longest column, far from 2^53: it is exact in any order of summing.
+        """
         cells, classes = dense_rows(texts)
-        own = np.hstack([cells @ self.projection, ((surface(texts, classes) - self.centre) * self.scale).astype(np.float32)])
-        return own / np.maximum(np.linalg.norm(own, axis=1, keepdims=True), 1e-9)
+        own = np.hstack([np.rint(cells * float(1 << CELL_BITS)).astype(np.float64) @ self.projection, np.rint((surface(texts, classes) - self.centre) * self.scale * self.unit)])
+        length = np.sqrt(np.asarray([(row * row).sum() for row in own]))[:, None]
+        return np.rint(own / np.maximum(length, 1e-9) * (1 << VECTOR_BITS))
 
     def scores(self, texts: list[str | None], k: int = NEIGHBOURS, block: int = 128) -> np.ndarray:
         if not len(self.labels):
             return np.full(len(texts), 0.5)
         out = np.empty(len(texts))
+        n, last = min(k, len(self.labels)), len(self.labels)
         for i in range(0, len(texts), block):
-            near = self.latent(texts[i : i + block]) @ self.vectors.T
-            n = min(k, near.shape[1])
-            best = np.argpartition(-near, n - 1, axis=1)[:, :n] if n < near.shape[1] else np.tile(np.arange(n), (len(near), 1))
-            weight = np.maximum(np.take_along_axis(near, best, axis=1), 0).astype(float) ** POWER
+            near = self.latent(texts[i : i + block]) @ self.vectors.T  # whole numbers under 2^31
+            order = near * last + (last - 1 - np.arange(last))  # one number for cosine and place: no ties are left
+            best = np.argpartition(-order, n - 1, axis=1)[:, :n] if n < last else np.tile(np.arange(n), (len(near), 1))
+            best = np.take_along_axis(best, np.argsort(-np.take_along_axis(order, best, axis=1), axis=1), axis=1)
+            weight = np.maximum(np.take_along_axis(near, best, axis=1) / float(1 << 2 * VECTOR_BITS), 0) ** POWER
             vote = (weight * self.labels[best]).sum(axis=1)
             out[i : i + block] = (vote + 0.02 * self.prior) / (weight.sum(axis=1) + 0.02)
         return out
@@ -133,20 +145,21 @@ class Model:
 def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, where: Column | None = None, bound: int = MAX_LABELLED) -> list[tuple[str | None, int]]:
     """(text, label) of at most ``bound`` labelled documents: those whose ids hash lowest.
 
-    The ids are chosen from the label table alone (a top-k), then broadcast to the documents.
+    The ids are chosen from the label table alone (a top-k), then broadcast to the documents; of rows that share an
+    id, however many, one text (the least) comes to the driver.
     """
     own = labels.filter(F.col(target).isNotNull() & F.col("doc_id").isNotNull())
     own = (own.filter(where) if where is not None else own).groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.max(F.col(target).cast("int")).alias("_label"))
     chosen = own.orderBy(F.xxhash64("_id"), "_id").limit(bound)
-    rows = docs.filter(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), "text").join(F.broadcast(chosen), "_id").select("_id", "text", "_label").collect()
-    return [(r["text"], r["_label"]) for r in sorted(rows, key=lambda r: (r["_id"], r["text"]))[:bound]]
+    rows = docs.filter(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), "text").join(F.broadcast(chosen), "_id").groupBy("_id", "_label").agg(F.min("text").alias("text")).collect()
+    return [(r["text"], r["_label"]) for r in sorted(rows, key=lambda r: r["_id"])]
 
 
 def fit(sample: list[tuple[str | None, int]], rank: int = RANK, seed: int = 7) -> Model:
     """Latent space and labelled vectors of a bounded sample, on the driver."""
     texts, labels = [t for t, _ in sample], np.asarray([y for _, y in sample], float)
     if not len(labels):
-        return Model(np.zeros((CELLS, 1), np.float32), np.zeros(SURFACE), np.ones(SURFACE), np.zeros((0, 1), np.float32), labels, 0.5)
+        return Model(np.zeros((CELLS, 1), np.float32), np.zeros(SURFACE), np.ones(SURFACE), 1.0, np.zeros((0, 1)), labels, 0.5)
     matrix = np.empty((len(texts), CELLS), np.float32)
     counts = np.empty((len(texts), SURFACE))
     for i in range(0, len(texts), 128):
@@ -159,12 +172,15 @@ def fit(sample: list[tuple[str | None, int]], rank: int = RANK, seed: int = 7) -
         q, _r = np.linalg.qr(matrix @ basis)
         basis = matrix.T @ q
     _, strength, right = np.linalg.svd(basis.T, full_matrices=False)
-    projection = (right.T * idf[:, None] * (2 * (strength[0] / np.maximum(strength, 1e-9)) ** 0.5)).astype(np.float32)
+    projection = right.T * idf[:, None] * (2 * (strength[0] / np.maximum(strength, 1e-9)) ** 0.5)
+    unit = (1 << MAP_BITS) / max(1e-9, np.abs(projection).max())
+    projection = np.rint(projection * unit).astype(np.float64)
+    unit *= 1 << CELL_BITS
     spread = counts.std(axis=0)
     centre, scale = counts.mean(axis=0), np.where(spread < 1e-6, 0, 0.6 / np.maximum(spread, 1e-3))
-    model = Model(projection, centre, scale, np.zeros((0, 1), np.float32), np.zeros(0), 0.5)
+    model = Model(projection, centre, scale, unit, np.zeros((0, 1)), np.zeros(0), 0.5)
     vectors = np.vstack([model.latent(texts[i : i + 128]) for i in range(0, len(texts), 128)])
-    return Model(projection, centre, scale, vectors, labels, float(labels.mean()))
+    return Model(projection, centre, scale, unit, vectors, labels, float(labels.mean()))
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
