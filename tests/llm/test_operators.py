@@ -103,9 +103,13 @@ def test_pieces_of_long_chunks_and_decode_operator(spark, engine, docs):
 
 
 def test_token_ids_are_those_of_the_tokenizer_file(docs):
+    from tokenizers import Tokenizer
+
+    plain = Tokenizer.from_file(packing.default_tokenizer())
     encode = packing.encoder(packing.default_tokenizer())
-    for text in [r["text"] for r in docs.values()] + ["", "<|endoftext|> x", "a b　c", "it's 12 !!  \n\n x", "🙂🙂"]:
-        assert encode(text) == encode.slow.encode(text, add_special_tokens=False).ids
+    assert encode("<|endoftext|>") == [50256]
+    for text in [r["text"] for r in docs.values()] + ["", "<|endoftext|> x", "a<|endoftext|><|endoftext|>\n b", "<|endoftext |>", "a b\u3000c", "it's 12 !!  \n\n x", "\U0001f642\U0001f642"]:
+        assert encode(text) == plain.encode(text, add_special_tokens=False).ids
 
 
 def test_cuts():
@@ -131,6 +135,25 @@ def test_plan_respects_every_constraint(histogram, rule, documents, attention):
         assert at <= 30
 
 
+@pytest.mark.parametrize("rule", ["norm", "dot"])
+@pytest.mark.parametrize("limits", [packing.Limits(100, 1000, 10_000), packing.Limits(100, 3, 10_000), packing.Limits(100, 1000, 2_500)], ids=["tokens", "documents", "attention"])
+def test_each_limit_binds_when_packing(spark, limits, rule):
+    rng = random.Random(3)
+    rows = [(i, 0, rng.choice([5, 9, 17, 30, 46, 50])) for i in range(400)]
+    placed = packing.pack(spark.createDataFrame(rows, "doc_id long, piece int, length long"), limits, rule).collect()
+    bins: dict[int, list] = {}
+    for r in placed:
+        bins.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    assert sorted(r["doc_id"] for r in placed) == list(range(400))
+    used = [(sum(x for _, x in b), len(b), sum(x * x for _, x in b)) for b in bins.values()]
+    assert all(t <= limits.tokens and d <= limits.documents and a <= limits.attention for t, d, a in used)
+    lengths = [x for _, _, x in rows]
+    least = (sum(lengths) / limits.tokens, len(lengths) / limits.documents, sum(x * x for x in lengths) / limits.attention)
+    full = [sum(t + 5 > limits.tokens for t, _, _ in used), sum(d == limits.documents for _, d, _ in used), sum(a + 25 > limits.attention for _, _, a in used)]
+    bound = 0 if limits.documents == 1000 and limits.attention == 10_000 else 1 if limits.documents == 3 else 2
+    assert full[bound] > 0 and len(bins) <= 1.25 * max(least) + 2
+
+
 def best_fit_decreasing(lengths, capacity):
     bins: list[int] = []
     for x in sorted(lengths, reverse=True):
@@ -200,6 +223,45 @@ def test_trigram_counts_and_cosine_by_hand():
     assert (g == np.roll(letters[3], 2) * np.roll(letters[4], 1) * letters[5]).all()
 
 
+def test_language_query_by_hand(spark, docs):
+    """Prototypes and cosines by summing the vector of every single trigram."""
+    table = langid._letter_codes()
+    letters = np.random.default_rng(langid.SEED).integers(0, 2, (langid.CODES, langid.DIM), dtype=np.int8).astype(np.int64) * 2 - 1
+
+    def bundle(text):
+        spaced = [0] + [int(table[min(ord(c), langid.LETTERS)]) for c in text] + [0]
+        own = [c for i, c in enumerate(spaced) if c or i == 0 or spaced[i - 1]]
+        a, b, c = (np.roll(letters, k, axis=1)[own[2 - k : len(own) - k]] for k in (2, 1, 0))
+        return (a * b * c).sum(axis=0) if any(own) else np.zeros(langid.DIM, np.int64)
+
+    sums: dict = {}
+    own = {i: bundle(r["text"] or "") for i, r in docs.items()}
+    for i, r in docs.items():
+        if r["lang"] is not None and zlib.crc32(str(i).encode()) % 4 != 2:
+            sums[r["lang"]] = sums.get(r["lang"], 0) + own[i]
+    names = sorted(sums)
+    prototypes = np.asarray([sums[x] / np.linalg.norm(sums[x]) for x in names])
+    for r in queries.op3_language_id(spark, SF).collect():
+        v = own[r["doc_id"]]
+        if not v.any():
+            assert r["lang_pred"] == "und"
+            continue
+        cos = prototypes @ v / np.linalg.norm(v)
+        assert r["cosine"] == pytest.approx(cos.max(), abs=1e-4) and cos[names.index(r["lang_pred"])] >= cos.max() - 1e-4
+        assert r["score"] == pytest.approx(1 / np.exp(langid.SHARPNESS * (cos - cos.max())).sum(), abs=2e-3)
+
+
+def test_the_filter_drops_what_is_like_no_language(spark, docs):
+    rows = [(i, r["text"], r["lang"]) for i, r in docs.items()]
+    rng = random.Random(5)
+    odd = [(10_001, "".join(chr(rng.randrange(0x4E00, 0x9FA0)) for _ in range(900)), None), (10_002, "".join(rng.choice("bcdfghjklmnpqrstvwxz") for _ in range(2000)), None), (10_003, "xqzzq", None)]
+    frame = spark.createDataFrame(rows + odd, "doc_id long, text string, lang string")
+    kept = {r["doc_id"] for r in langid.reject_unidentified(frame).collect()}
+    assert {i for i, t, _ in rows if any(c.isalpha() for c in t)} | {10_003} == kept
+    unlabelled = frame.withColumn("lang", F.lit(None).cast("string"))
+    assert langid.reject_unidentified(unlabelled).count() == len(kept) + 2
+
+
 def test_only_letters_count(spark):
     assert not any(chr(c).isalpha() for c in range(langid.LETTERS, 0x110000))
     table = langid._letter_codes()
@@ -511,6 +573,20 @@ def test_toxicity_held_out(spark, docs):
     assert severity[toxic == 1].mean() > severity[toxic == 0].mean() + 0.5
 
 
+def test_severity_by_hand(spark, docs):
+    """Evidence word by word from the weights, then the chances of the grades."""
+    model = toxicity.fit([(r["text"], i % 3 == 0) for i, r in list(docs.items())[:60]])
+    frame = spark.read.parquet(f"{SF}/documents.parquet")
+    for r in toxicity.predict(frame, model).collect():
+        text = docs[r["doc_id"]]["text"]
+        rows, cells, values = toxicity.features([text])
+        eta = sum(float(model.weights[c]) * v for c, v in zip(cells.tolist(), values.tolist()))
+        at_most = [1 / (1 + math.exp(-max(-40, min(40, t - eta)))) for t in model.thresholds] + [1]
+        chance = [b - a for a, b in zip([0, *at_most], at_most)]
+        assert r["expected_severity"] == pytest.approx(sum(j * p for j, p in enumerate(chance)), abs=1e-6)
+        assert r["score"] == pytest.approx(1 - chance[0], abs=1e-6) and chance[r["grade"]] == pytest.approx(max(chance), abs=1e-6)
+
+
 def test_ordinal_fit_recovers_shared_weights():
     rng = np.random.default_rng(0)
     x = rng.integers(0, 2, (800, 6))
@@ -610,9 +686,23 @@ def test_voting_is_exact():
     texts = ["plain words in a row", "other words in this row", "### *** %%%", "&&& $$$ !!!", "a row of plain things"]
     model = quality_knn.fit([(t, i % 2) for i, t in enumerate(texts)], rank=4)
     asked = [*texts, "new plain words", ""]
-    latent = model.latent(asked)
-    near = latent @ model.vectors.T
+    near = model.latent(asked) @ model.vectors.T / float(1 << 2 * quality_knn.VECTOR_BITS)
     for i, score in enumerate(model.scores(asked, k=3, block=2)):
-        best = np.argsort(-near[i])[:3]
-        w = np.maximum(near[i][best], 0).astype(float) ** quality_knn.POWER
-        assert score == pytest.approx((w @ model.labels[best] + 0.02 * model.prior) / (w.sum() + 0.02), rel=1e-5)
+        best = np.argsort(-near[i], kind="stable")[:3]
+        w = np.maximum(near[i][best], 0) ** quality_knn.POWER
+        assert score == pytest.approx((w @ model.labels[best] + 0.02 * model.prior) / (w.sum() + 0.02), rel=1e-9)
+
+
+def test_equal_texts_score_equal_in_any_block(docs):
+    texts = [r["text"] for r in docs.values()]
+    model = quality_knn.fit([(t, i % 2) for i, t in enumerate(texts[:90])])
+    whole = model.scores(texts)
+    assert np.abs(model.latent(texts) @ model.vectors.T).max() < 2**31
+    for i in range(0, len(texts), 23):
+        assert model.scores([texts[i]])[0] == whole[i] and model.scores([*texts[i : i + 9], texts[i]], block=7)[-1] == whole[i]
+
+
+def test_ties_go_to_the_earlier_neighbour():
+    text = "the very same words in a row"
+    model = quality_knn.fit([(text, 1), (text, 0), (text, 0), ("### *** %%%", 0)], rank=2)
+    assert model.scores([text], k=1)[0] > 0.9
