@@ -6,17 +6,19 @@ Two documents link when 100 |A and B| >= PERCENT |A or B| for their shingle sets
 1. Profile: per document the set's size, a 128-bit key of the set, min-hash bands and the smallest
    ``reach(n)`` hashes (an extended prefix under the order of hash values). Documents with equal sets are
    one class from here on, represented by the smallest id.
-2. Stars: in every min-hash bucket all members are verified against one member (a different one per band).
-   This is linear in the bucket and joins most of any large family of near copies beforehand.
+2. Stars (``stars=False`` leaves them out; results are the same, only the cost of step 3 changes): in every
+   min-hash bucket all members are verified against one member (a different one per band). This is linear in the
+   bucket and joins most of any large family of near copies beforehand.
 3. Grouped prefix join between different components, which loses no link. A linked pair shares at least
    ``shared(n)`` hashes of both extended prefixes, so a document with fewer hashes held elsewhere is out.
    Those left (few) get their whole sets: hashes held by one component only are dropped, then documents with
    fewer shared hashes than a link needs, repeatedly. What remains of a set is ordered by how many
    cross-component pairs a hash would make, rarest first, and only the first (held - needed + 1) are indexed.
-   Documents of one component and size class with identical prefixes fall into one block; blocks that share
-   an index entry, have compatible sizes and pass the positional bound are paired; a pair of blocks is
-   expanded inside a task, which verifies all its members' pairs exactly. Pairs inside a component need no
-   check: they can't change what is reachable.
+   Documents of identical prefix and size are one group. For transport, the groups of a component and size class
+   are dealt to blocks, a group always whole; blocks that share an index entry, have compatible sizes and pass the
+   positional bound meet in a task. There pairs of groups are filtered by size, by a shared hash of their prefixes
+   and by its places; the pairs left are expanded, and all pairs of members verified exactly
+   (``grouped_links``). Pairs inside a component need no check: they can't change what is reachable.
 4. Components of all verified links.
 
 Hash order makes the prefix of every document known without counting anything; nothing is capped and no
@@ -121,33 +123,87 @@ def sets_of(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
     return rows.mapInArrow(run, "id long, n long, tokens array<long>")
 
 
+def prefix_length(n: int, percent: int) -> int:
+    """Two linked sets share a hash among the first so many of each (in one order for all)."""
+    return n - needed(n, percent) + 1
+
+
+def grouped_links(ids: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links between the documents of side 0 and those of side 1, by groups of identical prefixes and sizes.
+
+    A group stands for all its members while pairs are filtered: sizes must fit, and an inverted index over the
+    groups' prefixes gives the pairs that share a hash there, with a bound on the overlap from the first shared
+    hash's places. The pairs left are expanded, and each pair of members is intersected whole.
+    """
+    groups: list[dict[bytes, int]] = [{}, {}]
+    members: list[list[list[int]]] = [[], []]
+    prefixes: list[list[np.ndarray]] = [[], []]
+    sizes: list[list[int]] = [[], []]
+    for i, own in enumerate(sets):
+        s, n = int(side[i]), len(own)
+        prefix = own[: prefix_length(n, percent)]
+        g = groups[s].setdefault(n.to_bytes(8, "little") + prefix.tobytes(), len(members[s]))
+        if g == len(members[s]):
+            members[s].append([])
+            prefixes[s].append(prefix)
+            sizes[s].append(n)
+        members[s][g].append(i)
+    if not members[0] or not members[1]:
+        return []
+    lengths = np.asarray([len(p) for p in prefixes[1]])
+    tokens, owner = np.concatenate(prefixes[1]), np.repeat(np.arange(len(lengths)), lengths)
+    place = np.arange(len(tokens)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
+    order = np.argsort(tokens, kind="stable")
+    tokens, owner, place = tokens[order], owner[order], place[order]
+    n2 = np.asarray(sizes[1])
+    found: list[tuple[int, int]] = []
+    for g, prefix in enumerate(prefixes[0]):
+        n = sizes[0][g]
+        low, high = np.searchsorted(tokens, prefix, "left"), np.searchsorted(tokens, prefix, "right")
+        count = high - low
+        hit = np.repeat(low, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+        if not len(hit):
+            continue
+        other, mine, theirs = owner[hit], np.repeat(np.arange(len(prefix)), count), place[hit]
+        other, first = np.unique(other, return_index=True)  # hits go by place in this prefix: the first shared hash
+        room = np.minimum(n - mine[first], n2[other] - theirs[first])  # nothing before it is shared
+        fits = (100 * n >= percent * n2[other]) & (100 * n2[other] >= percent * n) & (room * (100 + percent) >= percent * (n + n2[other]))
+        right = [i for h in other[fits].tolist() for i in members[1][h]]
+        if right:
+            found += _intersect(ids, sets, members[0][g], np.asarray(right), percent)
+    return found
+
+
+def _intersect(ids: np.ndarray, sets: list[np.ndarray], left: list[int], right: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Links between the members of a group and the members of the groups paired with it, by whole sets."""
+    sizes = np.asarray([len(sets[i]) for i in right])
+    universe, place = np.unique(np.concatenate([sets[i] for i in right]), return_inverse=True)
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    mark = np.zeros(len(universe), np.int64)
+    found: list[tuple[int, int]] = []
+    for i in left:
+        at = np.minimum(np.searchsorted(universe, sets[i]), len(universe) - 1)
+        at = at[universe[at] == sets[i]]
+        mark[at] = 1
+        both = np.add.reduceat(mark[place], starts)
+        mark[at] = 0
+        good = (100 * both >= percent * (sizes + len(sets[i]) - both)) & (ids[right] != ids[i])
+        found += [(min(x, int(ids[i])), max(x, int(ids[i]))) for x in ids[right][good].tolist()]
+    return found
+
+
 def verify(units: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """(a, b) of the links between both sides of every unit.
 
     ``units``: (key, chunk, id, side). A unit is bounded: one block (side 0) and a chunk of its partners
-    (side 1). All pairs of its two sides are intersected exactly.
+    (side 1). Inside it ``grouped_links`` works on groups of identical prefixes and sizes.
     """
 
     def run(table: pa.Table) -> pa.Table:
-        ids, side = table.column("id").to_numpy(), table.column("side").to_numpy()
         lists = table.column("tokens").combine_chunks()
-        ends, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+        ends, values = lists.offsets.to_numpy(), lists.values.to_numpy().view(_U64)
         own = [values[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
-        right = np.flatnonzero(side == 1)
-        found: list[tuple[int, int]] = []
-        if len(right) and len(right) < len(own):
-            sizes = np.asarray([len(own[i]) for i in right])
-            universe, place = np.unique(np.concatenate([own[i] for i in right]), return_inverse=True)
-            starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-            mark = np.zeros(len(universe), np.int64)
-            for i in np.flatnonzero(side == 0).tolist():
-                at = np.minimum(np.searchsorted(universe, own[i]), len(universe) - 1)
-                at = at[universe[at] == own[i]]
-                mark[at] = 1
-                both = np.add.reduceat(mark[place], starts)
-                mark[at] = 0
-                good = (100 * both >= percent * (sizes + len(own[i]) - both)) & (ids[right] != ids[i])
-                found += [(min(x, int(ids[i])), max(x, int(ids[i]))) for x in ids[right][good].tolist()]
+        found = grouped_links(table.column("id").to_numpy(), table.column("side").to_numpy(), own, percent)
         return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
     full = units.join(sets.select("id", "tokens"), "id").select("key", "chunk", "id", "side", "tokens")
@@ -245,7 +301,7 @@ def block_units(members: DataFrame, paired: DataFrame) -> DataFrame:
     return stage(left.unionByName(right), "units")
 
 
-def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, stars: bool = True) -> DataFrame:
     """doc_id, n_shingles, component_id of every row."""
     profiles = stage(profile(docs, width, percent), "profiles")
     real = profiles.filter("n > 0 AND doc_id IS NOT NULL")
@@ -258,7 +314,8 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     singles = in_ids(real.select("doc_id", "n", "bands", "tokens"), purely, "doc_id", "left_anti")
     spark = docs.sparkSession
     with temporary(spark) as keep:
-        near = keep(star_links(docs, singles, classes.count(), width, percent), "star-links")
+        found = star_links(docs, singles, classes.count(), width, percent) if stars else docs.sparkSession.createDataFrame([], "a long, b long")
+        near = keep(found, "star-links")
     with temporary(spark) as keep:
         able = stage(candidates(singles, percent), "able")
         sets = stage(sets_of(docs, able, width), "able-sets")

@@ -616,8 +616,20 @@ def test_jaccard_join_by_hand(spark, seed):
         texts[i * 3] = " ".join(own)
     texts[1], texts[2] = "", "\t \n"
     frame = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.near_duplicates(frame).collect()}
-    assert got == components_by_hand(texts)
+    for stars in (True, False)[: 2 - seed]:  # the min-hash pass changes the cost only
+        got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.near_duplicates(frame, stars=stars).collect()}
+        assert got == components_by_hand(texts)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.sets(st.integers(0, 25), min_size=1, max_size=14), min_size=2, max_size=24), st.sampled_from([50, 80, 95]), st.randoms())
+def test_grouped_links_by_hand(sets, percent, rng):
+    """Groups of identical prefixes and sizes lose no link and make none up."""
+    side = [rng.randrange(2) for _ in sets]
+    own = [np.sort(np.asarray(list(s), np.uint64)) for s in sets]
+    got = jaccard_join.grouped_links(np.arange(len(sets)), np.asarray(side), own, percent)
+    want = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if side[a] != side[b] and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])}
+    assert set(got) == want and len(got) == len(want)
 
 
 def test_jaccard_query(spark, docs):
