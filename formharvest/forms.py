@@ -24,7 +24,9 @@ FORM = T.StructType(
         T.StructField("n_fields", T.IntegerType()), T.StructField("scripted", T.BooleanType()), T.StructField("required_text", T.BooleanType()), T.StructField("fields", T.ArrayType(FIELD)),
     ]
 )
-BOUNDED = ("hidden", "select", "radio", "checkbox")
+#: Between the values of one choice of a multiple selection list.
+JOINT = "\x01"
+BOUNDED = ("hidden", "select", "radio", "checkbox", "multiple")
 
 
 class _Forms(HTMLParser):
@@ -55,8 +57,8 @@ class _Forms(HTMLParser):
             self._input(a, text)
         elif tag == "select" and a.get("name"):
             self._end_option()
-            self.select = self._field(a["name"], "select", None, None, text)
-            self.select["multiple"] = "multiple" in a
+            several = "multiple" in a
+            self.select = self._field(a["name"], "multiple" if several else "select", "" if several else None, None, text)
         elif tag == "option" and self.select is not None:
             self._end_option()
             self.option = {"value": a.get("value"), "label": "", "selected": "selected" in a}
@@ -94,7 +96,9 @@ class _Forms(HTMLParser):
             label = " ".join(self.option["label"].split())
             value = label if self.option["value"] is None else self.option["value"]
             self.select["choices"].append({"value": value, "label": label})
-            if self.option["selected"] and self.select["default"] is None:
+            if self.option["selected"] and self.select["kind"] == "multiple":
+                self.select["default"] = JOINT.join(filter(None, [self.select["default"], value]))
+            elif self.option["selected"] and self.select["default"] is None:
                 self.select["default"] = value
         self.option = None
 
@@ -139,7 +143,6 @@ def parse_form_html(html: str, url: str = "") -> list[dict]:
     for form in parser.forms:
         fields = [dict(f, pos=i) for i, f in enumerate(form["fields"].values())]
         for f in fields:
-            f.pop("multiple", None)
             if f["default"] is None:
                 f["default"] = ""
         out.append({"page_url": url, "action_url": urljoin(url, form["action"]), "method": form["method"], "n_fields": len(fields), "scripted": form["scripted"], "required_text": form["required"], "fields": fields})
@@ -179,17 +182,26 @@ def form_flags(forms: DataFrame) -> DataFrame:
     return forms.select("form_id", reason.isNotNull().alias("needs_user"), reason.alias("reason"))
 
 
-def bounded_factors(forms: DataFrame, include_hidden: bool = False) -> DataFrame:
-    """(form_id, factor_idx, name, cardinality, choices): fields with enumerated domains; text fields have none."""
+def bounded_factors(forms: DataFrame, include_hidden: bool = False, subsets: bool = False) -> DataFrame:
+    """(form_id, factor_idx, name, cardinality, choices): fields with enumerated domains; text fields have none.
+
+    A multiple selection list of k values is a factor of its k single values, or with ``subsets`` of all 2^k
+    selections, the empty one first (values joined by ``JOINT``).
+    """
     kinds = BOUNDED if include_hidden else BOUNDED[1:]
     own = F.filter("fields", lambda f: f["kind"].isin(*kinds) & (F.size(f["choices"]) > 0))
     rows = forms.select("form_id", F.posexplode(own).alias("factor_idx", "f"))
-    return rows.select("form_id", "factor_idx", F.col("f.name").alias("name"), F.size("f.choices").alias("cardinality"), F.transform("f.choices", lambda c: c["value"]).alias("choices"))
+    values = F.transform("f.choices", lambda c: c["value"])
+    if subsets:
+        values = F.when(F.col("f.kind") == "multiple", multi_select(values)).otherwise(values)
+    return rows.withColumn("choices", values).select("form_id", "factor_idx", F.col("f.name").alias("name"), F.size("choices").alias("cardinality"), "choices")
 
 
-def multi_select(choices: list[str]) -> list[tuple[str, ...]]:
-    """Subsets of a multiple selection list (2^k), for users who ask for them."""
-    return [tuple(c for i, c in enumerate(choices) if mask >> i & 1) for mask in range(1 << len(choices))]
+def multi_select(values: Column) -> Column:
+    """All 2^k selections of a multiple selection list of k values, for users who ask for them."""
+    nothing = F.array(F.lit("")).cast("array<string>")
+    joined = lambda seen, v: F.transform(seen, lambda s: F.when(s == "", v).otherwise(F.concat(s, F.lit(JOINT), v)))
+    return F.aggregate(values, nothing, lambda seen, v: F.concat(seen, joined(seen, v)))
 
 
 def default_assignment(fields: Column | str = "fields") -> Column:
@@ -203,9 +215,13 @@ def assignment(fields: Column | str, chosen: Column) -> Column:
 
 
 def encode_pairs(pairs: Column) -> Column:
-    """name=value pairs, URL-escaped, joined with & in document order; an absent checkbox is left out."""
-    sent = F.filter(pairs, lambda p: ~((p["kind"] == "checkbox") & (p["value"] == "")))
-    return F.array_join(F.transform(sent, lambda p: F.concat(F.url_encode(p["name"]), F.lit("="), F.url_encode(F.coalesce(p["value"], F.lit(""))))), "&")
+    """name=value pairs, URL-escaped, joined with & in document order.
+
+    An absent checkbox and an empty multiple selection are left out; several selected values are as many pairs.
+    """
+    sent = F.filter(pairs, lambda p: ~(p["kind"].isin("checkbox", "multiple") & (p["value"] == "")))
+    values = lambda p: F.when(p["kind"] == "multiple", F.split(p["value"], JOINT)).otherwise(F.array(F.coalesce(p["value"], F.lit(""))))
+    return F.array_join(F.transform(sent, lambda p: F.array_join(F.transform(values(p), lambda v: F.concat(F.url_encode(p["name"]), F.lit("="), F.url_encode(v))), "&")), "&")
 
 
 def no_choice() -> Column:
@@ -237,6 +253,7 @@ def with_text_values(forms: DataFrame, values: DataFrame) -> DataFrame:
     """
     text = forms.select("form_id", F.explode(F.filter("fields", lambda f: f["kind"] == "text")).alias("f"), F.size(F.filter("fields", lambda f: f["kind"].isin(*BOUNDED[1:]))).alias("_base"))
     text = text.select("form_id", "_base", F.col("f.pos").alias("pos"), F.col("f.name").alias("name"), F.col("f.max_length").alias("max_length"))
-    fits = text.join(F.broadcast(values), ["form_id", "name"]).filter(F.col("max_length").isNull() | (F.length("value") <= F.col("max_length")))
+    # the values may be many (a domain list), the forms' text fields are few: they are the side to broadcast, if one is
+    fits = text.join(values, ["form_id", "name"]).filter(F.col("max_length").isNull() | (F.length("value") <= F.col("max_length")))
     grouped = fits.groupBy("form_id", "name", "pos", "_base").agg(F.array_sort(F.collect_set("value")).alias("choices"))
     return grouped.select("form_id", F.lit("text").alias("kind"), "name", F.size("choices").alias("cardinality"), "choices", "pos")

@@ -17,7 +17,7 @@ from pyspark.sql.window import Window
 
 from formharvest.plans.space import Walk, batch_size, seeded_order, space_size
 
-#: Largest space that the exact greedy plan searches; beyond, it raises an error.
+#: Largest space that the exact greedy plan searches; beyond, ``greedy`` raises an error and ``plan_covering`` takes the diagonal.
 EXACT_LIMIT = 20_000
 
 
@@ -162,14 +162,29 @@ def plan_directed(spark: SparkSession, sizes: list[int], lifts: DataFrame, issue
 
 
 def set_distances(candidates: DataFrame, chosen: DataFrame) -> DataFrame:
-    """Least and summed distance of every candidate to a small chosen set.
+    """Least and summed distance of every candidate to a chosen set.
 
-    The sum needs only the margins of the chosen set; the minimum needs the set itself, which is a batch of
-    picks (its size is checked) and becomes a literal.
+    The sum comes from the set's margins (uses of each choice, at most one row a choice), the least distance from the
+    set itself, a batch of picks: each travels as one row with one array, not as literals in the plan.
     """
-    rows = [r["coords"] for r in chosen.limit(EXACT_LIMIT + 1).collect()]
-    if len(rows) > EXACT_LIMIT:
-        raise ValueError("a chosen set is a batch of picks")
-    n = len(rows[0]) if rows else 0
-    far = lambda c: sum(((F.col("coords")[j] != F.lit(c[j])).cast("int") for j in range(n)), F.lit(0))
-    return candidates.withColumn("min_distance", F.array_min(F.array(*[far(c) for c in rows]))).withColumn("sum_distance", F.aggregate(F.array(*[far(c) for c in rows]), F.lit(0), lambda a, x: a + x))
+    uses = chosen.select(F.posexplode("coords").alias("j", "v")).groupBy("j", "v").agg(F.count(F.lit(1)).alias("n"))
+    margins = uses.agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws(":", "j", "v"), "n"))).alias("_uses"))
+    picks = chosen.agg(F.collect_list("coords").alias("_set"))
+    both = candidates.crossJoin(F.broadcast(picks)).crossJoin(F.broadcast(margins))
+    far = lambda c: F.aggregate(F.zip_with(F.col("coords"), c, lambda a, b: (a != b).cast("int")), F.lit(0), lambda a, x: a + x)
+    same = F.aggregate(F.transform("coords", lambda v, j: F.coalesce(F.element_at("_uses", F.concat_ws(":", j, v)), F.lit(0))), F.lit(0).cast("long"), lambda a, x: a + x)
+    least = F.array_min(F.transform("_set", far))
+    return both.withColumn("min_distance", least).withColumn("sum_distance", (F.size("_set") * F.size("coords") - same).cast("int")).drop("_set", "_uses")
+
+
+def plan_covering(spark: SparkSession, sizes: list[int], count: int | None = None, seed: int = 7, limit: int = EXACT_LIMIT) -> DataFrame:
+    """The stochastic covering plan of one form as a crawl's plan.
+
+    Exact farthest picks up to ``limit`` combinations. Beyond, finding a farthest combination is a hard search in itself
+    (the farthest-string problem), so the randomised diagonal stands in: for two factors its first picks are
+    farthest ones too, for more it keeps the margins even but not always the least distance.
+    """
+    if space_size(sizes) > limit:
+        return plan_diagonal_random(spark, sizes, count, seed)
+    form = spark.createDataFrame([(0, sizes, _count(sizes, count))], "form_id long, sizes array<int>, count int")
+    return plan_stochastic(spark, form, seed).drop("form_id")

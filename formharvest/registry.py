@@ -80,10 +80,10 @@ def _forms(spark: SparkSession) -> DataFrame:
     values_sql(
         ["form_id", "pos", "name", "kind", "default_value", "max_length", "n_choices"],
         [
-            (1000, 0, "lang", "hidden", "en", None, 1), (1000, 1, "view", "hidden", "list", None, 1), (1000, 2, "kind", "select", "", None, 3), (1000, 3, "maker", "select", "", None, 15),
-            (1000, 4, "model", "text", "", 8, 0), (1000, 5, "word", "text", "", None, 0), (1000, 6, "low", "text", "", None, 0), (1000, 7, "high", "text", "", None, 0),
+            (1000, 0, "taxon", "text", "", 8, 0), (1000, 1, "habitat", "select", "fen & marsh", None, 6), (1000, 2, "typus", "checkbox", "", None, 2),
+            (1000, 3, "note", "text", "", None, 0), (1000, 4, "altitude", "select", "low", None, 4), (1000, 5, "sheet", "hidden", "2", None, 1),
             (2000, 0, "size", "radio", "m", None, 3), (2000, 1, "gift", "checkbox", "", None, 2), (2000, 2, "fast", "checkbox", "1", None, 2), (2000, 3, "news", "checkbox", "", None, 2),
-            (3000, 0, "surname", "text", "", None, 0), (4000, 0, "colour", "select", "red", None, 3), (4001, 0, "user", "text", "", None, 0), (4001, 1, "password", "text", "", None, 0),
+            (3000, 0, "surname", "text", "", None, 0), (4000, 0, "colour", "select", "red", None, 3), (4001, 0, "user", "text", "", None, 0), (4001, 1, "password", "text", "", None, 0), (6000, 0, "tag", "multiple", "", None, 3),
         ],
     ),
 )
@@ -91,20 +91,32 @@ def form_fields(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _forms(spark).select("form_id", F.explode("fields").alias("f")).select("form_id", "f.pos", "f.name", "f.kind", F.col("f.default").alias("default_value"), "f.max_length", F.size("f.choices").alias("n_choices"))
 
 
-@add("form_factors", values_sql(["form_id", "factor_idx", "name", "cardinality"], [(1000, 0, "kind", 3), (1000, 1, "maker", 15), (2000, 0, "size", 3), (2000, 1, "gift", 2), (2000, 2, "fast", 2), (2000, 3, "news", 2), (4000, 0, "colour", 3)]))
+@add("form_factors", values_sql(["form_id", "factor_idx", "name", "cardinality"], [(1000, 0, "habitat", 6), (1000, 1, "typus", 2), (1000, 2, "altitude", 4), (2000, 0, "size", 3), (2000, 1, "gift", 2), (2000, 2, "fast", 2), (2000, 3, "news", 2), (4000, 0, "colour", 3), (6000, 0, "tag", 3)]))
 def form_factors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forms.bounded_factors(_forms(spark)).select("form_id", "factor_idx", "name", "cardinality")
 
 
-@add("form_flags", values_sql(["form_id", "needs_user", "reason"], [(1000, False, None), (2000, False, None), (3000, True, "required text"), (4000, False, None), (4001, True, "login")]))
+@add(
+    "form_multiple",
+    values_sql(["form_id", "name", "cardinality", "choice", "url"], [(6000, "tag", 8, c.replace("&", "+"), f"http://tags.example.net/by-tag?{'&'.join('tag=' + v for v in c.split('&') if v)}") for c in ("", "x", "y", "z", "x&y", "x&z", "y&z", "x&y&z")]),
+)
+def form_multiple(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All selections of a multiple selection list, and the request of each."""
+    own = _forms(spark).filter("form_id = 6000")
+    rows = forms.bounded_factors(own, subsets=True).select("form_id", "name", "cardinality", F.explode("choices").alias("_c")).join(own.select("form_id", "fields", "action_url"), "form_id")
+    sent = forms.encode_pairs(forms.assignment("fields", F.create_map(F.col("name"), F.col("_c"))))
+    return rows.select("form_id", "name", "cardinality", F.translate("_c", forms.JOINT, "+").alias("choice"), F.concat("action_url", F.lit("?"), sent).alias("url"))
+
+
+@add("form_flags", values_sql(["form_id", "needs_user", "reason"], [(1000, False, None), (2000, False, None), (3000, True, "required text"), (4000, False, None), (4001, True, "login"), (6000, False, None)]))
 def form_flags(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forms.form_flags(_forms(spark))
 
 
-@add("form_defaults", values_sql(["form_id", "n", "kind", "size", "fast"], [(1000, 8, "", None, None), (2000, 4, None, "m", "1"), (3000, 1, None, None, None), (4000, 1, None, None, None), (4001, 2, None, None, None)]))
+@add("form_defaults", values_sql(["form_id", "n", "habitat", "size", "fast"], [(1000, 6, "fen & marsh", None, None), (2000, 4, None, "m", "1"), (3000, 1, None, None, None), (4000, 1, None, None, None), (4001, 2, None, None, None), (6000, 1, None, None, None)]))
 def form_defaults(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = forms.default_assignment("fields")
-    return _forms(spark).select("form_id", F.size(d).alias("n"), *[F.element_at(d, F.lit(k)).alias(k) for k in ("kind", "size", "fast")])
+    return _forms(spark).select("form_id", F.size(d).alias("n"), *[F.element_at(d, F.lit(k)).alias(k) for k in ("habitat", "size", "fast")])
 
 
 @add(
@@ -112,9 +124,10 @@ def form_defaults(spark: SparkSession, sf_dir: str) -> DataFrame:
     values_sql(
         ["form_id", "url"],
         [
-            (1000, "http://shop.example.com/find.do?lang=en&view=list&kind=&maker=&model=&word=&low=&high="),
+            (1000, "http://herbarium.example.com/sheets?taxon=&habitat=fen+%26+marsh&note=&altitude=low&sheet=2"),
             (3000, "http://people.example.org/who?surname="),
             (4000, "http://two.example.net/pick?colour=red"),
+            (6000, "http://tags.example.net/by-tag?"),
         ],
     ),
 )
@@ -122,9 +135,9 @@ def form_get_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forms.encode_get(_forms(spark).filter("method = 'GET'"))
 
 
-@add("form_get_chosen", values_sql(["form_id", "url"], [(1000, "http://shop.example.com/find.do?lang=en&view=list&kind=toy&maker=birch+%26+co&model=&word=&low=&high=")]))
+@add("form_get_chosen", values_sql(["form_id", "url"], [(1000, "http://herbarium.example.com/sheets?taxon=&habitat=dune%3Dgrey&typus=1&note=&altitude=low&sheet=2")]))
 def form_get_chosen(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return forms.encode_get(_forms(spark).filter("form_id = 1000"), F.create_map(F.lit("kind"), F.lit("toy"), F.lit("maker"), F.lit("birch & co")))
+    return forms.encode_get(_forms(spark).filter("form_id = 1000"), F.create_map(F.lit("habitat"), F.lit("dune=grey"), F.lit("typus"), F.lit("1")))
 
 
 @add("form_post_body", values_sql(["form_id", "url", "body"], [(2000, "http://shop.example.com/order/order.cgi", "size=m&fast=1"), (4001, "http://two.example.net/in", "user=&password=")]))
@@ -140,9 +153,9 @@ def form_decode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sent.select("p_partkey", *[F.element_at(back, F.lit(k)).alias(k) for k in ("name", "kind", "size")])
 
 
-@add("form_text_values", "SELECT 1000 AS form_id, 'model' AS name, count(DISTINCT p_name) AS cardinality, min(p_name) AS first_choice FROM part WHERE length(p_name) <= 8")
+@add("form_text_values", "SELECT 1000 AS form_id, 'taxon' AS name, count(DISTINCT p_name) AS cardinality, min(p_name) AS first_choice FROM part WHERE length(p_name) <= 8")
 def form_text_values(spark: SparkSession, sf_dir: str) -> DataFrame:
-    terms = table(spark, sf_dir, "part").select(F.lit(1000).cast("long").alias("form_id"), F.lit("model").alias("name"), F.col("p_name").alias("value")).distinct()
+    terms = table(spark, sf_dir, "part").select(F.lit(1000).cast("long").alias("form_id"), F.lit("taxon").alias("name"), F.col("p_name").alias("value")).distinct()
     own = forms.with_text_values(_forms(spark), terms)
     return own.select(F.col("form_id").cast("int"), "name", F.col("cardinality").cast("long").alias("cardinality"), F.element_at("choices", 1).alias("first_choice"))
 
@@ -282,9 +295,9 @@ for _size in (10, 20):
     )
 
 
-def rendered(spark: SparkSession, sf_dir: str, w: wl.Workload, layout: str = "tr", ads: bool = False, size: int = 10) -> DataFrame:
+def rendered(spark: SparkSession, sf_dir: str, w: wl.Workload, layout: str = "tr", ads: bool = False, size: int = 10, refine: bool = False) -> DataFrame:
     plan, got = answers(spark, sf_dir, w)
-    return src.render_pages(src.paginate(got, size), plan, w, layout, ads)
+    return src.render_pages(src.paginate(got, size), plan, w, layout, ads, refine)
 
 
 def render_sql(w: wl.Workload, ads: bool = False, size: int = 10) -> str:
@@ -470,16 +483,17 @@ _t(
     "SELECT query_idx, round(o / (SELECT sum(u) FROM t), 6) AS true_share, round(abs(d - (SELECT sum(u) FROM t)) / (SELECT sum(u) FROM t), 6) AS error, d_limit >= (SELECT sum(u) FROM t) - 1e-6 AS limit_holds FROM t",
     lambda t: estimate.accuracy(t).select("query_idx", r6("true_share"), r6("error"), "limit_holds"),
 )
-_t(
-    "variance_by_cycle_w9", wl.W1,
-    "SELECT cycle, round(avg(d), 3) AS mean_cumulative, round(coalesce(stddev_samp(d), 0), 3) AS sd_cumulative, round(avg(d_win), 3) AS mean_windowed, round(coalesce(stddev_samp(d_win), 0), 3) AS sd_windowed FROM t GROUP BY 1",
-    lambda t: estimate.variance_by_cycle(t).select("cycle", *[F.round(c, 3).alias(c) for c in ("mean_cumulative", "sd_cumulative", "mean_windowed", "sd_windowed")]),
-)
+for _name, _w in (("variance_by_cycle_w9", wl.W1), ("variance_by_cycle_w9_dense", wl.W2)):
+    _t(
+        _name, _w,
+        "SELECT cycle, round(avg(d), 3) AS mean_cumulative, round(coalesce(stddev_samp(d), 0), 3) AS sd_cumulative, round(avg(d_win), 3) AS mean_windowed, round(coalesce(stddev_samp(d_win), 0), 3) AS sd_windowed FROM t GROUP BY 1",
+        lambda t: estimate.variance_by_cycle(t).select("cycle", *[F.round(c, 3).alias(c) for c in ("mean_cumulative", "sd_cumulative", "mean_windowed", "sd_windowed")]),
+    )
 add("accuracy_source_w4", f"WITH {trajectory_sql(wl.W4)} SELECT query_idx, round(o / (SELECT sum(strlen(rec)) FROM src), 6) AS source_share FROM t")(
     lambda spark, sf_dir: estimate.accuracy(run(spark, sf_dir, wl.W4), src.rows(spark, sf_dir, wl.W4).agg(F.sum(F.octet_length("rec"))).head()[0]).select("query_idx", r6("source_share"))
 )
-add("embedded_forms_w2", f"{render_sql(wl.W2)} SELECT query_idx, count(*) FILTER (lower(html) LIKE '%<form%') AS embedded FROM html GROUP BY 1")(
-    lambda spark, sf_dir: rendered(spark, sf_dir, wl.W2).groupBy("query_idx").agg(F.count_if(forms.has_form("html")).alias("embedded"))
+add("embedded_forms_w2b", f"{render_sql(wl.W2B)} SELECT query_idx, count(*) AS pages, count(*) FILTER (n_pages > 1) AS embedded FROM html GROUP BY 1")(
+    lambda spark, sf_dir: rendered(spark, sf_dir, wl.W2B, refine=True).groupBy("query_idx").agg(F.count(F.lit(1)).alias("pages"), F.count_if(forms.has_form("html")).alias("embedded"))
 )
 add("plan_without_default_w5", f"SELECT row_number() OVER (ORDER BY query_idx) AS query_idx, CAST((row_number() OVER (ORDER BY query_idx) + 6) // 7 AS INT) AS cycle, c0, c1 FROM ({plan_sql(_s5)}) WHERE NOT (c0 = 0 AND c1 = 0)")(
     lambda spark, sf_dir: (lambda p: p.select("query_idx", "cycle", *flat(p, 2)))(samples.without_default(samples.plan_diagonal_random(spark, _s5), [0, 0], _s5))
@@ -600,17 +614,40 @@ add("empty_constant", f"{_small} SELECT CAST(2 AS BIGINT) AS form_id, u AS resid
 add("empty_by_size_w2", f"{_small} SELECT (u <= 0) AS said_empty, NOT has_rows AS truly_empty, count(*) AS n FROM z GROUP BY 1, 2")(
     lambda spark, sf_dir: _residue(spark, sf_dir).groupBy(analysis.is_empty_result(F.col("u"), 0).alias("said_empty"), (~F.col("has_rows")).alias("truly_empty")).agg(F.count(F.lit(1)).alias("n"))
 )
-add("error_phrase", f"{render_sql(wl.W2)} SELECT query_idx, contains(lower(html), 'no matching') AS no_match, false AS missing FROM html WHERE page_no = 1")(
-    lambda spark, sf_dir: rendered(spark, sf_dir, wl.W2).filter("page_no = 1").select("query_idx", fh.has_phrase("html", fh.NO_RECORD_PHRASES).alias("no_match"), fh.has_phrase("html", fh.MISSING_FIELD_PHRASES).alias("missing"))
+_refused = "SELECT query_idx, false AS no_match, true AS missing FROM (" + plan_sql(wl.W_SUPPLIER.sizes) + ")"
+add("error_phrase", f"SELECT 'open' AS site, * FROM ({render_sql(wl.W2)} SELECT query_idx, query_idx NOT IN (SELECT query_idx FROM ans) AS no_match, false AS missing FROM html WHERE page_no = 1) UNION ALL SELECT 'refusing' AS site, * FROM ({_refused})")(
+    lambda spark, sf_dir: phrases(rendered(spark, sf_dir, wl.W2), "open").unionByName(phrases(src.refusal_pages(samples.plan_diagonal_random(spark, wl.W_SUPPLIER.sizes), wl.W_SUPPLIER), "refusing"))
 )
+
+
+def phrases(pages: DataFrame, site: str) -> DataFrame:
+    return pages.filter("page_no = 1").select(F.lit(site).alias("site"), "query_idx", fh.has_phrase("html", fh.NO_RECORD_PHRASES).alias("no_match"), fh.has_phrase("html", fh.MISSING_FIELD_PHRASES).alias("missing"))
+
+
 _t("needs_text", wl.W2, "SELECT bool_and(returned = 0) AS needs_text FROM t WHERE query_idx <= 23", lambda t: analysis.needs_text_values(t, 23).select("needs_text"))
 
 
-@add("needs_text_required", "SELECT true AS needs_text")
-def needs_text_required(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A source that returns nothing while its required text field is empty."""
-    empty = samples.plan_diagonal_random(spark, wl.W_SUPPLIER.sizes).select(F.lit(11).cast("long").alias("form_id"), "query_idx", F.lit(0).cast("long").alias("returned"))
-    return analysis.needs_text_values(empty, wl.W_SUPPLIER.batch).select("needs_text")
+#: What a user supplies for the supplier form's required text: part of the name.
+_TERMS = ["", "1", "22", "Supplier"]
+
+
+@add(
+    "required_text_w11",
+    f"WITH src AS ({wl.W_SUPPLIER.rows_sql()}), plan AS ({plan_sql(wl.W_SUPPLIER.sizes)}), terms AS (SELECT unnest({_TERMS!r}) AS term),"
+    " got AS (SELECT term, query_idx, count(*) AS n, sum(strlen(rec)) AS b FROM terms, plan p, src s WHERE (p.c0 = 0 OR p.c0 = s.c0) AND term <> '' AND contains(rec, term) GROUP BY 1, 2)"
+    f" SELECT term, (SELECT count(*) FROM got g WHERE g.term = t.term AND query_idx <= {wl.W_SUPPLIER.batch}) = 0 AS needs_text, CAST(coalesce((SELECT sum(n) FROM got g WHERE g.term = t.term), 0) AS BIGINT) AS rows_returned, CAST(coalesce((SELECT sum(b) FROM got g WHERE g.term = t.term), 0) AS BIGINT) AS bytes FROM terms t",
+)
+def required_text_w11(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A source that refuses an empty text field, asked with nothing and with each value that a user supplies."""
+    w, out = wl.W_SUPPLIER, None
+    plan, source = samples.plan_diagonal_random(spark, w.sizes), src.rows(spark, sf_dir, w)
+    for term in _TERMS:
+        got = src.answer_with_text(source, plan, w, term).groupBy("query_idx").agg(F.count(F.lit(1)).alias("rows"), F.sum(F.octet_length("rec")).alias("returned"))
+        q = plan.join(got, "query_idx", "left").select(F.lit(w.form_id).cast("long").alias("form_id"), "query_idx", F.coalesce("rows", F.lit(0)).alias("rows"), F.coalesce("returned", F.lit(0)).cast("long").alias("returned"))
+        total = q.groupBy("form_id").agg(F.sum("rows").alias("rows_returned"), F.sum("returned").alias("bytes"))
+        one = analysis.needs_text_values(q, w.batch).join(total, "form_id").select(F.lit(term).alias("term"), "needs_text", "rows_returned", "bytes")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 # -- analysis -----------------------------------------------------------------------------------------------------------------
@@ -651,6 +688,59 @@ add("decision_suite_w12", f"SELECT count(*) AS forms, count(*) FILTER (complete)
     lambda spark, sf_dir: analysis.decision_report(decisions(spark, sf_dir))
 )
 
+_PHASED = (wl.W2, wl.W3, wl.W4, wl.W8)
+
+
+def three_phase_sql(w: wl.Workload) -> str:
+    return f"""(WITH {trajectory_sql(w)}, d AS (SELECT NOT bool_or(is_new) AS complete, {w.n} * sum(returned) / count(*) AS space_bytes FROM t WHERE query_idx <= {w.batch}),
+s AS (SELECT query_idx, CASE WHEN ratio >= 0.8 THEN 'share' ELSE 'exhausted' END AS reason FROM t WHERE {ends(w)} AND (ratio >= 0.8 OR query_idx >= {w.n}) ORDER BY query_idx LIMIT 1),
+e AS (SELECT complete, space_bytes, CAST(CASE WHEN complete THEN {min(w.batch, w.n)} ELSE query_idx END AS BIGINT) AS stop_idx, CASE WHEN complete THEN 'default_complete' ELSE reason END AS reason FROM d, s)
+SELECT '{w.name}' AS form, complete, round(space_bytes, 3) AS space_bytes, stop_idx, reason, (SELECT o FROM t WHERE query_idx = stop_idx) AS bytes FROM e)"""
+
+
+@add("three_phase_crawl", " UNION ALL ".join(three_phase_sql(w) for w in _PHASED))
+def three_phase_crawl(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Default query, samples, then batches to 80 %: where each form's crawl ends and why."""
+    out = None
+    for w in _PHASED:
+        one = crawl.three_phase(spark, sf_dir, w, StopPolicy(share=0.8)).select(F.lit(w.name).alias("form"), "complete", F.round("space_bytes", 3).alias("space_bytes"), "stop_idx", "reason", "bytes")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _plan_crawl(w: wl.Workload) -> Query:
+    return lambda spark, sf_dir: run(spark, sf_dir, w, plan=samples.plan_covering(spark, w.sizes)).select("query_idx", "u", F.round("d", 3).alias("d"), r6("ratio"))
+
+
+def literal_plan(picks: list[list[int]], batch: int) -> str:
+    """A plan as SQL rows."""
+    return values_sql(["query_idx", "cycle", *[f"c{j}" for j in range(len(picks[0]))]], [(i + 1, i // batch + 1, *c) for i, c in enumerate(picks)])
+
+
+for _w in (wl.W2, wl.W8):
+    add(f"crawl_stochastic_{_w.name}", on_t(_w, "SELECT query_idx, u, round(d, 3) AS d, round(ratio, 6) AS ratio FROM t", plan=literal_plan(samples.greedy(_w.sizes, _w.n, 7), _w.batch)))(_plan_crawl(_w))
+
+
+@add("directed_against_undirected_w8")
+def directed_against_undirected_w8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes held after each further cycle: batches chosen by the productivity of choices against the covering plan.
+
+    Both crawls have the same first two cycles; each directed batch is chosen from all answers before it.
+    """
+    w = wl.W8
+    covering = samples.plan_diagonal_random(spark, w.sizes)
+    issued = covering.filter(F.col("cycle") <= 2)
+    for cycle in range(3, 6):
+        done = crawl.simulate(spark, sf_dir, w, issued)
+        picks = [r["coords"] for r in samples.plan_directed(spark, w.sizes, analysis.productivity(done, cycle - 1), done, w.batch).collect()]  # one batch
+        first = (cycle - 1) * w.batch
+        issued = issued.unionByName(spark.createDataFrame([(first + i + 1, cycle, c) for i, c in enumerate(picks)], "query_idx long, cycle int, coords array<int>"))
+    held = lambda plan, name: crawl.simulate(spark, sf_dir, w, plan).filter(F.col("cycle") <= 5).groupBy("cycle").agg(F.sum("u").alias(name))
+    both = held(issued, "directed").join(held(covering, "covering"), "cycle")
+    upto = Window.orderBy("cycle")  # five rows
+    return both.select("cycle", F.sum("directed").over(upto).alias("directed_bytes"), F.sum("covering").over(upto).alias("covering_bytes"))
+
+
 _methods = {"random": _random_w5, "regular": plan_sql(_s5, 7, None), "diagonal": plan_sql(_s5, 7)}
 
 

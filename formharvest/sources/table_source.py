@@ -16,6 +16,7 @@ BROADCAST_PLAN = 200_000
 NO_MATCH = "No matching entries were found."
 MISSING_FIELD = "Please fill in the required field."
 FOOTER = "End of listing."
+REFINE = '<p><form action="?"><input type="text" name="within"></form>'
 
 
 def rows(spark: SparkSession, sf_dir: str, w: Workload) -> DataFrame:
@@ -48,6 +49,17 @@ def answer(source: DataFrame, plan: DataFrame, w: Workload, small: bool | None =
     return keyed(source, w).join(F.broadcast(asked) if small else asked, names).select("query_idx", "rec", "ord")
 
 
+def answer_with_text(source: DataFrame, plan: DataFrame, w: Workload, term: str) -> DataFrame:
+    """The answers of a form with a required text field: records that hold the text; nothing while it is empty."""
+    return answer(source.filter(F.col("rec").contains(term)) if term else source.limit(0), plan, w)
+
+
+def refusal_pages(plan: DataFrame, w: Workload) -> DataFrame:
+    """(query_idx, page_no, n_pages, html): what such a source sends to every query whose text is empty."""
+    html = F.lit(f"<!DOCTYPE html><html><head><title>{w.name}</title></head><body><p>{MISSING_FIELD}</body></html>")
+    return plan.select("query_idx", F.lit(1).alias("page_no"), F.lit(1).alias("n_pages"), html.alias("html"))
+
+
 def default_answer(source: DataFrame, w: Workload) -> DataFrame:
     """The answer of the default query (query_idx 0) under the source's policy.
 
@@ -96,11 +108,11 @@ def _record(layout: str) -> tuple[str, str]:
     return {"tr": ("<tr><td>", "</td></tr>"), "p": ("<p>", ""), "hr": ("", "<hr>")}[layout]
 
 
-def render_pages(paged: DataFrame, plan: DataFrame, w: Workload, layout: str = "tr", ads: bool = False) -> DataFrame:
+def render_pages(paged: DataFrame, plan: DataFrame, w: Workload, layout: str = "tr", ads: bool = False, refine: bool = False) -> DataFrame:
     """(query_idx, page_no, n_pages, html) of every page of every planned query, empty answers included.
 
     Only the records of one page (at most its size) are gathered into a row. ``ads`` puts a line that changes
-    with query and page before the listing.
+    with query and page before the listing, ``refine`` a form for a narrower search on answers of several pages.
     """
     before, after = _record(layout)
     body = paged.groupBy("query_idx", "page_no").agg(F.sort_array(F.collect_list(F.struct("rec_no", "rec"))).alias("_r"))
@@ -115,6 +127,7 @@ def render_pages(paged: DataFrame, plan: DataFrame, w: Workload, layout: str = "
         advert,
         F.when(F.col("_r").isNull(), F.lit(f"<p>{NO_MATCH}<p>")).otherwise(F.concat(F.lit(opened), F.coalesce(listing, F.lit("")), F.lit(closed))),
         following,
+        F.when(F.col("n_pages") > 1, F.lit(REFINE)).otherwise("") if refine else F.lit(""),
         F.lit(f"<p>{FOOTER}</body></html>"),
     )
     return pages.select("query_idx", "page_no", "n_pages", html.alias("html"))

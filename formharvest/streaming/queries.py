@@ -71,9 +71,9 @@ def stream_session_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(own, "complete").select(F.unix_timestamp(F.col("w.start")).alias("start_s"), "user_id", "n")
 
 
-def stream_trajectory_w2(spark: SparkSession, sf_dir: str) -> DataFrame:
+def stream_trajectory_w2b(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The dense workload's answers arrive as a stream; the repository they leave gives the batch trajectory."""
-    w = wl.W2
+    w = wl.W2B
     plan = plan_diagonal_random(spark, w.sizes)
     columns = [F.expr(f.column).cast("int").alias(f"c{j}") for j, f in enumerate(w.factors)]
     rows = events(spark, sf_dir).filter(w.where).select(*columns, F.expr(w.text).alias("rec"), F.expr(w.key).alias("ord"))
@@ -81,7 +81,7 @@ def stream_trajectory_w2(spark: SparkSession, sf_dir: str) -> DataFrame:
     repository = scratch(spark, "repository")
     live.follow(records, repository, scratch(spark, "stream-state")).awaitTermination()
     q = unique_bytes(live.load_absorbed(spark, repository), plan)
-    t = estimate.trajectory(q.select(F.lit(2).cast("long").alias("form_id"), "query_idx", "cycle", "u", F.col("u").alias("returned")), w.n, w.batch)
+    t = estimate.trajectory(q.select(F.lit(w.form_id).cast("long").alias("form_id"), "query_idx", "cycle", "u", F.col("u").alias("returned")), w.n, w.batch)
     return t.select("query_idx", "u", F.round("d", 3).alias("d"))
 
 
@@ -116,7 +116,7 @@ def registered() -> dict[str, tuple[Callable[[SparkSession, str], DataFrame], st
             f"WITH e AS (SELECT user_id, {_SECONDS} AS s FROM events), f AS (SELECT *, CASE WHEN s - lag(s) OVER (PARTITION BY user_id ORDER BY s) <= 1800 THEN 0 ELSE 1 END AS b FROM e), "
             "g AS (SELECT *, sum(b) OVER (PARTITION BY user_id ORDER BY s ROWS UNBOUNDED PRECEDING) AS k FROM f) SELECT min(s) AS start_s, user_id, count(*) AS n FROM g GROUP BY user_id, k",
         ),
-        "stream_trajectory_w2": (stream_trajectory_w2, on_t(wl.W2, "SELECT query_idx, u, round(d, 3) AS d FROM t")),
+        "stream_trajectory_w2b": (stream_trajectory_w2b, on_t(wl.W2B, "SELECT query_idx, u, round(d, 3) AS d FROM t")),
         "stream_state_users": (
             stream_state_users,
             "SELECT user_id AS form_id, count(*) AS seen, count(*) FILTER (value >= 1) AS hits, CAST(sum(CAST(floor(value) AS BIGINT)) AS BIGINT) AS bytes, "

@@ -87,16 +87,24 @@ _CUSTOMER_RECORD = (text("c_custkey"), "c_name", cents("c_acctbal"))
 _ORDERS = "orders JOIN customer ON o_custkey = c_custkey"
 _ORDER_RECORD = (text("o_orderkey"), text("CAST(o_orderdate AS DATE)"), cents("o_totalprice"))
 
+#: Sparse: all labelled documents by length (59 steps of 100 characters) and shelf (36).
 W1 = Workload(
-    "w1", 1, "lineitem",
+    "w1", 1, "labels l JOIN documents d ON l.doc_id = d.doc_id",
     (
-        Factor("month", 59, "CASE WHEN year(l_shipdate) BETWEEN 1995 AND 1999 AND (year(l_shipdate) - 1995) * 12 + month(l_shipdate) <= 59 THEN (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 END"),
-        Factor("quantity", 36, "CASE WHEN l_quantity BETWEEN 1 AND 36 THEN CAST(l_quantity AS INT) - 1 END"),
+        Factor("length", 59, "CASE WHEN n_chars < 5900 THEN CAST(floor(n_chars / 100.0) AS INT) END"),
+        Factor("shelf", 36, "d.doc_id % 36"),
     ),
-    (text("l_orderkey"), text("l_linenumber"), text("l_partkey"), cents("l_extendedprice"), text("CAST(l_shipdate AS DATE)")),
-    "l_orderkey", "l_suppkey = 7", tables=("lineitem",),
+    (text("d.doc_id"), text("n_chars"), "source", "lang"), "d.doc_id", tables=("labels", "documents"),
+)
+#: Dense: all suppliers by balance (23 steps) and area (8 groups of nations).
+W2 = Workload(
+    "w2", 2, "supplier",
+    (
+        Factor("balance", 23, "CAST(least(22, greatest(0, floor((s_acctbal + 1000) / 500.0))) AS INT)"),
+        Factor("area", 8, "CAST(floor(s_nationkey / 3.125) AS INT)"),
+    ),
+    (text("s_suppkey"), "s_name", cents("s_acctbal")), "s_suppkey", tables=("supplier",),
 )
-W2 = Workload("w2", 2, "events", _SLOTS, _EVENT, "event_id", "user_id IN (8, 11)", tables=("events",))
 W2B = Workload("w2b", 3, "events", _SLOTS, _EVENT, "event_id", tables=("events",))
 W3 = Workload("w3", 4, "part", _PART, _PART_RECORD, "p_partkey", default="all", tables=("part",))
 W4 = Workload("w4", 5, "part", _PART, _PART_RECORD, "p_partkey", default="capped", tables=("part",))
@@ -108,7 +116,7 @@ W5 = Workload(
 )
 W7 = Workload(
     "w7", 8, "documents",
-    (Factor("lang", 3, position("lang", ("en", "fr"), 1), blank=True), Factor("source", 15, position("source", tuple(f"src{i}" for i in range(14)), 1), blank=True)),
+    (Factor("source", 21, position("source", tuple(f"src{i}" for i in range(20)), 1), blank=True), Factor("lang", 5, position("lang", LANGS, 1), blank=True)),
     (text("doc_id"), text("n_chars")), "doc_id", default="all", tables=("documents",),
 )
 W8 = Workload(

@@ -23,12 +23,11 @@ def parsed(spark):
     return forms.parse_forms(spark.createDataFrame(fixtures.PAGES, "page_id long, url string, html string"))
 
 
-def test_shop_form():
-    form = forms.parse_form_html(fixtures.SHOP, "http://x.example.com/a/b.html")[0]
-    assert form["n_fields"] == 8 and form["action_url"] == "http://x.example.com/find.do" and form["method"] == "GET"
-    kinds = [f["kind"] for f in form["fields"]]
-    assert kinds == ["hidden", "hidden", "select", "select", "text", "text", "text", "text"]
-    assert form["fields"][3]["choices"][2]["value"] == "birch & co" and form["fields"][4]["max_length"] == 8
+def test_sheet_form():
+    form = forms.parse_form_html(fixtures.SHEETS, "http://x.example.com/a/b.html")[0]
+    assert form["n_fields"] == 6 and form["action_url"] == "http://x.example.com/sheets" and form["method"] == "GET"
+    assert [f["kind"] for f in form["fields"]] == ["text", "select", "checkbox", "text", "select", "hidden"]
+    assert form["fields"][1]["choices"][1]["value"] == form["fields"][1]["default"] == "fen & marsh" and form["fields"][0]["max_length"] == 8
 
 
 def test_odd_pages():
@@ -37,7 +36,6 @@ def test_odd_pages():
     assert [f["n_fields"] for f in two] == [1, 1] and two[1]["fields"][0]["default"] == "u"
     order = forms.parse_form_html(fixtures.ORDER)[0]
     assert order["method"] == "POST" and [len(f["choices"]) for f in order["fields"]] == [3, 2, 2, 2]
-    assert forms.multi_select(["a", "b"]) == [(), ("a",), ("b",), ("a", "b")]
 
 
 def test_round_trip_of_saved_forms(spark, parsed):
@@ -47,15 +45,15 @@ def test_round_trip_of_saved_forms(spark, parsed):
 
 
 def test_encode_and_decode(spark, parsed):
-    url = {r["form_id"]: r["url"] for r in forms.encode_get(parsed, F.create_map(F.lit("maker"), F.lit("cedar=west&é ö"))).collect()}[1000]
+    url = {r["form_id"]: r["url"] for r in forms.encode_get(parsed, F.create_map(F.lit("habitat"), F.lit("cedar=west&é ö"))).collect()}[1000]
     back = spark.createDataFrame([(url.split("?")[1],)], "q string").select(forms.decode_query("q").alias("m")).head()["m"]
-    assert back["maker"] == "cedar=west&é ö" and back["view"] == "list" and back["high"] == ""
+    assert back["habitat"] == "cedar=west&é ö" and back["sheet"] == "2" and back["taxon"] == ""
 
 
 def test_text_values(spark, parsed):
-    values = spark.createDataFrame([(1000, "model", "short"), (1000, "model", "much too long"), (1000, "word", "x")], "form_id long, name string, value string")
+    values = spark.createDataFrame([(1000, "taxon", "short"), (1000, "taxon", "much too long"), (1000, "note", "x")], "form_id long, name string, value string")
     got = {r["name"]: r["choices"] for r in forms.with_text_values(parsed, values).collect()}
-    assert got == {"model": ["short"], "word": ["x"]}
+    assert got == {"taxon": ["short"], "note": ["x"]}
 
 
 PIECES = [
@@ -118,7 +116,11 @@ def test_any_is_an_equality_join_and_filters_reach_the_scan(spark):
     text = src.answer(src.rows(spark, SF, wl.W3), plan, wl.W3)._jdf.queryExecution().toString()
     assert "BroadcastHashJoin" in text and "NestedLoop" not in text and "Cartesian" not in text
     text = src.rows(spark, SF, wl.W1)._jdf.queryExecution().toString()
-    assert "PushedFilters: [IsNotNull(l_suppkey), EqualTo(l_suppkey,7)]" in text and "l_discount" not in text.split("ReadSchema")[1]
+    assert "text:string" not in text and "quality:" not in text  # columns that the form doesn't need aren't read
+    from dataclasses import replace
+
+    text = src.rows(spark, SF, replace(wl.W2, where="s_acctbal > 0"))._jdf.queryExecution().toString()
+    assert "GreaterThan(s_acctbal,0.0)" in text.split("PushedFilters")[1]
     big = src.answer(src.rows(spark, SF, wl.W3), plan, wl.W3, small=False).count()
     assert big == src.answer(src.rows(spark, SF, wl.W3), plan, wl.W3).count()
 
@@ -184,3 +186,76 @@ def test_trajectory_of_two_forms_side_by_side(spark):
     both = estimate.trajectory(a.unionByName(b), 184, 23)
     alone = estimate.trajectory(a, 184, 23)
     assert [r["d"] for r in both.filter("form_id = 2").orderBy("query_idx").collect()] == [r["d"] for r in alone.orderBy("query_idx").collect()]
+
+
+def test_multiple_selection(spark, parsed):
+    own = parsed.filter("form_id = 6000")
+    assert [(r["cardinality"], r["choices"]) for r in forms.bounded_factors(own).collect()] == [(3, ["x", "y", "z"])]
+    choices = forms.bounded_factors(own, subsets=True).head()["choices"]
+    assert sorted(tuple(filter(None, c.split(forms.JOINT))) for c in choices) == sorted([(), ("x",), ("y",), ("z",), ("x", "y"), ("x", "z"), ("y", "z"), ("x", "y", "z")])
+    assert forms.parse_form_html('<form><select name=s multiple><option selected>a<option>b<option selected>c</select>')[0]["fields"][0]["default"] == f"a{forms.JOINT}c"
+
+
+@pytest.mark.parametrize("w,halts", [(wl.W3, True), (wl.W4, False), (wl.W2, False)], ids=["complete", "capped", "none"])
+def test_three_phases_live(spark, w, halts):
+    """Each planned query is asked once, the default first; results are those of the simulation; a repeated cycle changes nothing."""
+    source = src.rows(spark, SF, w).cache()
+    asked = spark.sparkContext.accumulator(0)
+
+    def client(rows):
+        for batch in rows:
+            asked.add(len(batch))
+            yield batch
+
+    def fetch(batch):
+        # one call of the client for each planned query; its answers follow
+        called = batch.mapInPandas(client, batch.schema)
+        return src.answer(source, called, w).select("query_idx", "rec")
+
+    default = (lambda: src.default_answer(source, w).select("rec")) if w.default != "none" else None
+    state = crawl.LiveState(scratch(spark, "repo"), scratch(spark, "log"))
+    policy = StopPolicy(max_queries=2 * w.batch)
+    t = crawl.live(spark, w, fetch, state, policy, default=default)
+    got = t.orderBy("query_idx").collect()
+    last = w.batch if halts else 2 * w.batch
+    assert len(got) == last == asked.value
+    want = crawl.run(spark, SF, w).filter(F.col("query_idx") <= last).orderBy("query_idx").collect()
+    assert [(r["u"], r["returned"], r["o"], r["d"]) for r in got] == [(r["u"], r["returned"], r["o"], r["d"]) for r in want]
+    said = crawl.three_phase(spark, SF, w, policy).head()
+    assert (said["complete"], said["stop_idx"]) == (halts, last) and said["bytes"] == got[-1]["o"]
+    again = crawl.live(spark, w, fetch, state, policy, default=default).orderBy("query_idx").collect()  # all done already
+    assert again == got and asked.value == last
+    if not halts:  # a crash between the records and the log of cycle 2
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(state.entries(2))
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        assert crawl.live(spark, w, fetch, state, policy, default=default).orderBy("query_idx").collect() == got and asked.value == last + w.batch
+    source.unpersist()
+
+
+def test_fetch_follows_all_links_without_a_bound_and_says_where_it_cut(spark):
+    from formharvest.sources import fetch as f
+
+    def client(url):
+        page = int(url.rpartition("=")[2])
+        return 200, 5, f'<a href="?page={page + 1 if page < 1200 else 3}">Next</a>'
+
+    asked = spark.createDataFrame([(1, 1, "http://a.example.com/x?page=1")], "form_id long, query_idx long, url string")
+    rows = f.fetch(asked, client, sites=1).collect()
+    assert len(rows) == 1200 and not any(r["cut"] for r in rows)  # the last page's link goes back to a page already read
+    cut = f.fetch(asked, client, max_links=4, sites=1).orderBy("page_no").collect()
+    assert [r["cut"] for r in cut] == [False] * 4 + [True]
+
+
+def test_set_distances_by_hand(spark):
+    sizes = [5, 4, 3]
+    chosen = samples.plan_diagonal_random(spark, sizes, 7)
+    picks = [r["coords"] for r in chosen.collect()]
+    far = lambda a, b: sum(x != y for x, y in zip(a, b))
+    for r in samples.set_distances(samples.plan_exhaustive(spark, sizes), chosen).collect():
+        assert r["min_distance"] == min(far(r["coords"], p) for p in picks) and r["sum_distance"] == sum(far(r["coords"], p) for p in picks)
+
+
+def test_the_covering_plan_is_exact_within_its_limit(spark):
+    rows = samples.plan_covering(spark, [4, 3, 3], 20).orderBy("query_idx").collect()
+    assert [r["coords"] for r in rows] == samples.greedy([4, 3, 3], 20, 7)
+    assert samples.plan_covering(spark, [4, 3, 3], 20, limit=10).orderBy("query_idx").collect() == samples.plan_diagonal_random(spark, [4, 3, 3], 20).orderBy("query_idx").collect()
