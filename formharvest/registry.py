@@ -229,7 +229,17 @@ _plan_query(
 )
 
 
-@add("plan_stochastic_w5")
+def greedy_sql(sizes: list[int], seed: int) -> str:
+    """The exact covering plan of a two-factor form by recursion: each step takes a farthest cell, ties by hash."""
+    a, b = sizes
+    apart = f"list_transform(chosen, lambda c : (k // {b} <> c // {b})::INT + (k % {b} <> c % {b})::INT)"
+    return f"""WITH RECURSIVE g(step, chosen) AS (SELECT 0, []::BIGINT[] UNION ALL SELECT step + 1, list_append(chosen, (
+SELECT k FROM range({a * b}) t(k) WHERE NOT list_contains(chosen, k) ORDER BY coalesce(list_min({apart}), 3) DESC, coalesce(list_sum({apart}), 0) DESC, md5('{seed}:' || step || ':' || (k // {b}) || ',' || (k % {b})) LIMIT 1)) FROM g WHERE step < {a * b}),
+picks AS (SELECT unnest(chosen) AS k, unnest(range(1, {a * b + 1})) AS query_idx FROM g WHERE step = {a * b})
+SELECT CAST(7 AS BIGINT) AS form_id, query_idx, CAST((query_idx + {max(sizes) - 1}) // {max(sizes)} AS INT) AS cycle, CAST(k // {b} AS INT) AS c0, CAST(k % {b} AS INT) AS c1 FROM picks"""
+
+
+@add("plan_stochastic_w5", greedy_sql(_s5, 7))
 def plan_stochastic_w5(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = samples.plan_stochastic(spark, spark.createDataFrame([(7, _s5, 28)], "form_id long, sizes array<int>, count int"))
     return p.select("form_id", "query_idx", "cycle", *flat(p, 2))
@@ -741,12 +751,12 @@ def directed_against_undirected_w8(spark: SparkSession, sf_dir: str) -> DataFram
     return both.select("cycle", F.sum("directed").over(upto).alias("directed_bytes"), F.sum("covering").over(upto).alias("covering_bytes"))
 
 
-_methods = {"random": _random_w5, "regular": plan_sql(_s5, 7, None), "diagonal": plan_sql(_s5, 7)}
+_methods = {"random": _random_w5, "regular": plan_sql(_s5, 7, None), "diagonal": plan_sql(_s5, 7), "stochastic": f"SELECT * FROM ({greedy_sql(_s5, 7)}) WHERE query_idx <= 7"}
 
 
 @add("compare_plans_w5", " UNION ALL ".join(f"(SELECT '{m}' AS method, CAST(sum(uncovered) AS BIGINT) AS uncovered, max(gap) AS worst_gap FROM ({coverage_sql(p, _s5)}))" for m, p in _methods.items()))
 def compare_plans_w5(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plans = {"random": samples.plan_random(spark, _s5, 7, 7), "regular": samples.plan_regular(spark, _s5, 7), "diagonal": samples.plan_diagonal_random(spark, _s5, 7)}
+    plans = {"random": samples.plan_random(spark, _s5, 7, 7), "regular": samples.plan_regular(spark, _s5, 7), "diagonal": samples.plan_diagonal_random(spark, _s5, 7), "stochastic": samples.plan_covering(spark, _s5, 7)}
     out = None
     for method, plan in plans.items():
         one = analysis.coverage(plan, _s5).agg(F.lit(method).alias("method"), F.sum("uncovered").alias("uncovered"), F.max("gap").alias("worst_gap"))
@@ -771,11 +781,11 @@ def scenario_grid_w18(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@add("plan_ablation_w2", " UNION ALL ".join(f"(SELECT '{m}' AS method, round(true_share, 6) AS true_share FROM (WITH {trajectory_sql(wl.W2, plan=p)} SELECT (SELECT o FROM t WHERE query_idx = 92) / (SELECT sum(u) FROM t) AS true_share))" for m, p in (("regular", plan_sql(wl.W2.sizes, None, None)), ("diagonal", plan_sql(wl.W2.sizes)))))
+@add("plan_ablation_w2", " UNION ALL ".join(f"(SELECT '{m}' AS method, round(true_share, 6) AS true_share FROM (WITH {trajectory_sql(wl.W2, plan=p)} SELECT (SELECT o FROM t WHERE query_idx = 92) / (SELECT sum(u) FROM t) AS true_share))" for m, p in (("regular", plan_sql(wl.W2.sizes, None, None)), ("diagonal", plan_sql(wl.W2.sizes)), ("stochastic", literal_plan(samples.greedy(wl.W2.sizes, wl.W2.n, 7), wl.W2.batch)))))
 def plan_ablation_w2(spark: SparkSession, sf_dir: str) -> DataFrame:
     """True share of the bytes after half of the queries, per plan."""
     out = None
-    for method, plan in (("regular", samples.plan_regular(spark, wl.W2.sizes)), ("diagonal", samples.plan_diagonal_random(spark, wl.W2.sizes))):
+    for method, plan in (("regular", samples.plan_regular(spark, wl.W2.sizes)), ("diagonal", samples.plan_diagonal_random(spark, wl.W2.sizes)), ("stochastic", samples.plan_covering(spark, wl.W2.sizes))):
         t = estimate.accuracy(run(spark, sf_dir, wl.W2, plan=plan)).filter("query_idx = 92").select(F.lit(method).alias("method"), r6("true_share"))
         out = t if out is None else out.unionByName(t)
     return out
