@@ -46,6 +46,8 @@ from formharvest.llm.components import components
 
 WIDTH, PERCENT = 5, 80
 BANDS, ROWS = 8, 4
+#: Index entries of one hash on each side of a cell; a hash with more is dealt to a grid of cells.
+CELL = 4096
 
 _U64 = np.uint64
 
@@ -259,6 +261,22 @@ def candidates(singles: DataFrame, percent: int) -> DataFrame:
     return held.filter(F.col("held") >= least_shared_column(F.col("n"), percent)).select(F.col("doc").alias("id"))
 
 
+def crossing(entries: DataFrame, rows: int, cell: int = CELL) -> tuple[DataFrame, DataFrame]:
+    """Both sides of the meeting of all entries of a hash, for a join on (t, row, column).
+
+    A hash of many entries is dealt to a grid: an entry of the left side stands in all cells of one row, one of the
+    right side (names end in 2) in all cells of one column. Every two entries meet in just one cell, and no cell holds
+    much more than ``cell`` entries of a side, however frequent the hash is.
+    """
+    crowded = entries.groupBy("t").agg(F.count(F.lit(1)).alias("c")).filter(F.col("c") > cell).select("t", F.ceil(F.col("c") / cell).alias("parts"))
+    crowded = stage(crowded, "crowded", rows)
+    dealt = entries.join(if_small(crowded, rows // cell), "t", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
+    own, every = F.pmod(F.xxhash64("g"), "parts"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1))
+    names = ("g", "comp", "least", "most", "rest")
+    left = dealt.select("t", own.alias("row"), every.alias("column"), *names)
+    return left, dealt.select("t", every.alias("row"), own.alias("column"), *[F.col(c).alias(c + "2") for c in names])
+
+
 def block_pairs(sets: DataFrame, roots: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
     """(g, doc, n) membership of blocks and the pairs (g, g2) of blocks that may hold a link between components."""
     comps = sets.select(F.col("id"), "n").join(roots, "id", "left").select(F.col("id").alias("doc"), "n", F.coalesce("root", "id").alias("comp"))
@@ -279,10 +297,10 @@ def block_pairs(sets: DataFrame, roots: DataFrame, percent: int) -> tuple[DataFr
     named = stage(placed.groupBy("comp", "class", "block").agg(F.min("doc").alias("g"), F.min("n").alias("least"), F.max("n").alias("most")), "blocks", docs)
     members = stage(placed.join(named, ["comp", "class", "block"]).select("g", "doc", "n", "least", "most"), "members", docs)
     entries = stage(indexed.select("doc", "comp", "t", "rest").join(if_small(members.select("doc", "g", "least", "most"), docs), "doc").groupBy("t", "g", "comp", "least", "most").agg(F.max("rest").alias("rest")), "entries", rows)
-    other = entries.select("t", *[F.col(c).alias(c + "2") for c in ("g", "comp", "least", "most", "rest")])
+    left, right = crossing(entries, rows)
     fits = (F.col("most") * 100 >= F.col("least2") * percent) & (F.col("most2") * 100 >= F.col("least") * percent)
     room = F.least("rest", "rest2") * (100 + percent) >= percent * (F.col("least") + F.col("least2"))  # positional bound on the overlap
-    paired = entries.join(other, "t").filter((F.col("g") < F.col("g2")) & (F.col("comp") != F.col("comp2")) & fits & room).select("g", "g2").distinct()
+    paired = left.join(right, ["t", "row", "column"]).filter((F.col("g") < F.col("g2")) & (F.col("comp") != F.col("comp2")) & fits & room).select("g", "g2").distinct()
     return members.select("g", "doc", "n"), stage(paired, "block-pairs")
 
 

@@ -632,6 +632,16 @@ def test_grouped_links_by_hand(sets, percent, rng):
     assert set(got) == want and len(got) == len(want)
 
 
+def test_entries_of_a_frequent_hash_meet_once_in_bounded_cells(spark):
+    entries = spark.createDataFrame([(t, 10 * t + i, t, 5, 9, 3) for t, n in ((1, 60), (2, 3), (3, 1)) for i in range(n)], "t long, g long, comp long, least long, most long, rest long")
+    left, right = jaccard_join.crossing(entries, 64, cell=8)
+    met = left.join(right, ["t", "row", "column"])
+    pairs = sorted((r["t"], r["g"], r["g2"]) for r in met.collect())
+    assert pairs == sorted((t, 10 * t + i, 10 * t + j) for t, n in ((1, 60), (2, 3), (3, 1)) for i in range(n) for j in range(n))
+    for side in (left, right):
+        assert max(r["count"] for r in side.groupBy("t", "row", "column").count().collect()) <= 24
+
+
 def test_jaccard_query(spark, docs):
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in queries.op9_jaccard_join(spark, SF).collect()}
     assert got == components_by_hand({i: d["text"] for i, d in docs.items()})
