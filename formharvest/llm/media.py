@@ -13,9 +13,12 @@ ignored; an empty table gives an empty result.
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import zlib
+from bisect import bisect_left
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -120,21 +123,45 @@ def _bmp(b: bytes, at: int) -> int | None:
     return size if ok else None
 
 
+@lru_cache(maxsize=4)
+def _places(b: bytes, mark: bytes) -> list[int]:
+    """Where a mark stands in a value, found once for all magic numbers of the value."""
+    return [m.start() for m in re.finditer(re.escape(mark), b)]
+
+
+def _from(b: bytes, mark: bytes, at: int) -> int | None:
+    """The first place of the mark from ``at`` on."""
+    places = _places(b, mark)
+    i = bisect_left(places, at)
+    return places[i] if i < len(places) else None
+
+
 def _pdf(b: bytes, at: int) -> int | None:
     if not b[at + 5 : at + 6].isdigit():
         return None
-    end = b.find(b"%%EOF", at)
-    return end + 5 - at if end > 0 and b.find(b" obj", at, end) > 0 else None
+    end, content = _from(b, b"%%EOF", at), _from(b, b" obj", at)
+    return end + 5 - at if end is not None and content is not None and content + 4 <= end else None
+
+
+@lru_cache(maxsize=2)
+def _archives(b: bytes) -> dict[int, int]:
+    """End record of each archive in a value, by the start that its own offset and size give; the first one counts."""
+    out: dict[int, int] = {}
+    for end in _places(b, b"PK\x05\x06"):
+        if end + 22 <= len(b):
+            count, size, offset = struct.unpack_from("<HII", b, end + 10)
+            start = end - offset - size
+            if count and start >= 0 and b[start + offset : start + offset + 4] == b"PK\x01\x02":
+                out.setdefault(start, end)
+    return out
 
 
 def _zip(b: bytes, at: int) -> int | None:
-    end = b.find(b"PK\x05\x06", at)
-    while end >= 0 and end + 22 <= len(b):
-        count, size, offset, comment = struct.unpack_from("<HIIH", b, end + 10)
-        if count and at + offset + size == end and b[at + offset : at + offset + 4] == b"PK\x01\x02":
-            return end + 22 + comment - at if end + 22 + comment <= len(b) else None
-        end = b.find(b"PK\x05\x06", end + 4)
-    return None
+    end = _archives(b).get(at)
+    if end is None:
+        return None
+    length = end + 22 + int.from_bytes(b[end + 20 : end + 22], "little") - at
+    return length if at + length <= len(b) else None
 
 
 def _gzip(b: bytes, at: int) -> int | None:

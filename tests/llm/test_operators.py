@@ -438,6 +438,18 @@ def _zip():
     return out.getvalue()
 
 
+def test_many_magic_numbers_take_one_pass():
+    import time
+
+    pdf, archive = b"%PDF-1.4 1 0 obj x %%EOF", _zip()
+    begun = time.monotonic()
+    for many in (b"%PDF-1 " * 200_000, b"PK\x03\x04" * 200_000, b"PK\x03\x04PK\x05\x06" * 100_000, b"%PDF-1 " * 200_000 + b"%%EOF"):
+        assert media.objects(many) == []
+    assert time.monotonic() - begun < 20
+    own = b"--" + archive + b"PK\x05\x06" + pdf + archive + b"%PDF-x"
+    assert media.objects(own) == [(2, len(archive), "application/zip"), (6 + len(archive), len(pdf), "application/pdf"), (6 + len(archive) + len(pdf), len(archive), "application/zip")]
+
+
 def test_sniffing_and_carving(spark):
     import gzip
 
