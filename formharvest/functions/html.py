@@ -67,16 +67,15 @@ def logical_page(pages: DataFrame, carry_tail: bool = True) -> DataFrame:
     """Raw pages of a query as one logical page, kept as rows: (query_idx, page_no, html).
 
     With ``carry_tail`` the unclosed end of a page (text after its last record tag) moves to the head of the
-    next one, as if the pages were one string; no string grows beyond a page and a tail.
+    next one, as if the pages were one string; no string grows beyond a page and a tail. Where the next page is missing, it stays.
     """
     if not carry_tail:
         return pages.select("query_idx", "page_no", "html")
-    from pyspark.sql.window import Window
-
-    own = Window.partitionBy("query_idx").orderBy("page_no")
     parts = F.split(F.regexp_replace("html", f"({RECORD_END_PATTERN})", "$1\u0001"), "\u0001")
-    tail = F.element_at(parts, -1)
-    split = pages.withColumn("_tail", tail).withColumn("_head", F.expr("substring(html, 1, length(html) - length(_tail))"))
-    last = F.lead("page_no").over(own).isNull()
-    before = F.coalesce(F.lag("_tail").over(own), F.lit(""))
-    return split.select("query_idx", "page_no", F.concat(before, F.col("_head"), F.when(last, F.col("_tail")).otherwise("")).alias("html"))
+    split = pages.withColumn("_tail", F.element_at(parts, -1)).withColumn("_head", F.expr("substring(html, 1, length(html) - length(_tail))"))
+    # tails are dealt by (query, page), so an answer of very many pages isn't gathered in one task
+    passed = split.select("query_idx", (F.col("page_no") + 1).alias("page_no"), F.col("_tail").alias("_before"))
+    followed = split.select("query_idx", (F.col("page_no") - 1).alias("page_no"), F.lit(True).alias("_followed"))
+    split = split.join(passed, ["query_idx", "page_no"], "left").join(followed, ["query_idx", "page_no"], "left")
+    own_tail = F.when(F.col("_followed"), "").otherwise(F.col("_tail"))
+    return split.select("query_idx", "page_no", F.concat(F.coalesce("_before", F.lit("")), F.col("_head"), own_tail).alias("html"))

@@ -1,7 +1,8 @@
 """Newness rules, the trajectory of a crawl, size estimates with their limit, and resources.
 
 All work on one small row per query; every running value is a window over the queries of one form, so many
-forms run side by side. ``two_level`` splits the running sums of one giant form by cycle.
+forms run side by side. The queries of a form larger than ``BLOCK`` are cut into blocks: running values go
+block by block with offsets from the blocks' totals, frames reach into a copy of the block before's end.
 """
 
 from __future__ import annotations
@@ -15,33 +16,35 @@ from pyspark.sql.window import Window
 BIG = 1000
 #: One-sided 95 % of the normal distribution, as commonly rounded.
 Z95 = 1.645
+#: Queries of a form that one window may hold; larger forms are cut into blocks of so many.
+BLOCK = 100_000
 
 
-def _w() -> Window:
-    return Window.partitionBy("form_id").orderBy("query_idx")
+def _w(*keys: str) -> Window:
+    return Window.partitionBy("form_id", *keys).orderBy("query_idx")
 
 
-def _last(n: int) -> Window:
-    return _w().rowsBetween(-(n - 1), 0)
+def _last(n: int, *keys: str) -> Window:
+    return _w(*keys).rowsBetween(-(n - 1), 0)
 
 
 def new_by_size(u: Column | str, big: int = BIG) -> Column:
     return (F.col(u) if isinstance(u, str) else u) >= big
 
 
-def smallest_before(batch: int, basis: str = "unique") -> Column:
+def smallest_before(batch: int, basis: str = "unique", keys: tuple[str, ...] = ()) -> Column:
     """M: the least residue (or least returned size) of the ``batch`` queries before; 0 without any."""
     column = {"unique": "u", "returned": "returned"}[basis]
-    return F.coalesce(F.min(column).over(_w().rowsBetween(-batch, -1)), F.lit(0))
+    return F.coalesce(F.min(column).over(_w(*keys).rowsBetween(-batch, -1)), F.lit(0))
 
 
-def new_by_order(batch: int, basis: str = "unique") -> Column:
-    return F.col("u") > smallest_before(batch, basis)
+def new_by_order(batch: int, basis: str = "unique", keys: tuple[str, ...] = ()) -> Column:
+    return F.col("u") > smallest_before(batch, basis, keys)
 
 
-def is_new(batch: int, big: int = BIG, basis: str = "unique") -> Column:
+def is_new(batch: int, big: int = BIG, basis: str = "unique", keys: tuple[str, ...] = ()) -> Column:
     """Size rule, then order rule."""
-    return F.when(new_by_size("u", big), True).otherwise(new_by_order(batch, basis))
+    return F.when(new_by_size("u", big), True).otherwise(new_by_order(batch, basis, keys))
 
 
 def new_by_share(share: float = 0.05) -> Column:
@@ -52,7 +55,31 @@ def new_naive() -> Column:
     return F.col("u") > 0
 
 
-RULES = {"combined": lambda c: is_new(c), "size": lambda c: new_by_size("u"), "order": new_by_order, "returned": lambda c: new_by_order(c, "returned"), "share": lambda c: new_by_share(), "naive": lambda c: new_naive()}
+#: Each takes the batch and the columns that, with the form, divide the windows.
+RULES = {
+    "combined": lambda c, k=(): is_new(c, keys=k), "size": lambda c, k=(): new_by_size("u"), "order": lambda c, k=(): new_by_order(c, keys=k),
+    "returned": lambda c, k=(): new_by_order(c, "returned", k), "share": lambda c, k=(): new_by_share(), "naive": lambda c, k=(): new_naive(),
+}
+
+
+def _with_halo(t: DataFrame, block: int, reach: int) -> DataFrame:
+    """Adds _at, the row's block, and _own; the last ``reach`` queries of a block also stand, not owned, in the next one.
+
+    Frames of at most ``reach`` rows before a row are then whole inside its block. Queries are numbered without gaps.
+    """
+    at = F.floor((F.col("query_idx") - 1) / block)
+    ahead = F.floor((F.col("query_idx") - 1 + reach) / block)
+    return t.withColumn("_home", at).withColumn("_at", F.explode(F.sequence("_home", ahead))).withColumn("_own", F.col("_at") == F.col("_home")).drop("_home")
+
+
+def _running(t: DataFrame, block: int, sums: dict[str, str], tops: dict[str, str]) -> DataFrame:
+    """Running sums and maxima (new column -> column) over each form's queries, block by block: the blocks' own totals are few."""
+    t = t.withColumn("_at", F.floor((F.col("query_idx") - 1) / block))
+    totals = t.groupBy("form_id", "_at").agg(*[F.sum(c).alias("_before_" + out) for out, c in sums.items()], *[F.max(c).alias("_before_" + out) for out, c in tops.items()])
+    before = Window.partitionBy("form_id").orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.withColumns({"_before_" + o: F.coalesce(F.sum("_before_" + o).over(before), F.lit(0)) for o in sums} | {"_before_" + o: F.max("_before_" + o).over(before) for o in tops})
+    t = t.withColumns({o: F.sum(c).over(_w("_at")) for o, c in sums.items()} | {o: F.max(c).over(_w("_at")) for o, c in tops.items()}).join(totals, ["form_id", "_at"])
+    return t.withColumns({o: F.col(o) + F.col("_before_" + o) for o in sums} | {o: F.greatest(o, "_before_" + o) for o in tops}).drop("_at", *["_before_" + o for o in (*sums, *tops)])
 
 
 def z_of(confidence: float) -> float:
@@ -61,7 +88,7 @@ def z_of(confidence: float) -> float:
 
 def trajectory(
     per_query: DataFrame, n: int, batch: int, rule: str = "combined", confidence: float = 0.95, ddof: int = 1, cycles: int = 2, default_bytes: int = 0,
-    count_default: bool = False, yield_basis: str = "per_query", clip: bool = False,
+    count_default: bool = False, yield_basis: str = "per_query", clip: bool = False, block: int = BLOCK,
 ) -> DataFrame:
     """One row per query: newness, chances, observed bytes, estimate, limit, ratios, run of empty queries.
 
@@ -73,12 +100,21 @@ def trajectory(
     """
     extra = 1 if count_default else 0
     window = cycles * batch
-    t = per_query.withColumn("m", smallest_before(batch)).withColumn("is_new", RULES[rule](batch))
-    t = t.withColumn("_hit", F.col("is_new").cast("int")).withColumn("_i", F.col("query_idx") + extra)
-    t = t.withColumn("o", F.sum("u").over(_w()) + default_bytes).withColumn("_hits", F.sum("_hit").over(_w()) + (1 if count_default and default_bytes else 0))
-    t = t.withColumn("p", F.col("_hits") / F.col("_i")).withColumn("p_win", F.avg("_hit").over(_last(window)))
+    split = n > block
+    keys = ("_at",) if split else ()
+    halo = (lambda x, reach: _with_halo(x, max(block, window), reach)) if split else (lambda x, reach: x)
+    own = (lambda x: x.filter("_own").drop("_at", "_own")) if split else (lambda x: x)
+    t = halo(per_query, batch).withColumn("m", smallest_before(batch, keys=keys)).withColumn("is_new", RULES[rule](batch, keys))
+    t = own(t).withColumns({"_hit": F.col("is_new").cast("int"), "_one": F.lit(1), "_i": F.col("query_idx") + extra, "_new_at": F.when(F.col("is_new"), F.col("query_idx"))})
+    sums, tops = {"o": "u", "_hits": "_hit", "_place": "_one"}, {"_last_new": "_new_at"}
+    if split:
+        t = _running(t, max(block, window), sums, tops)
+    else:
+        t = t.withColumns({o: F.sum(c).over(_w()) for o, c in sums.items()} | {o: F.max(c).over(_w()) for o, c in tops.items()})
+    t = t.withColumn("o", F.col("o") + default_bytes).withColumn("_hits", F.col("_hits") + (1 if count_default and default_bytes else 0))
+    t = halo(t.withColumn("p", F.col("_hits") / F.col("_i")), window).withColumn("p_win", F.avg("_hit").over(_last(window, *keys)))
     spread = F.stddev_samp("p") if ddof else F.stddev_pop("p")
-    t = t.withColumn("sigma", F.coalesce(spread.over(_last(window)), F.lit(0.0)))
+    t = own(t.withColumn("sigma", F.coalesce(spread.over(_last(window, *keys)), F.lit(0.0))))
     t = t.withColumn("sigma", F.when(F.isnan("sigma"), 0.0).otherwise(F.col("sigma")))
     weight = (F.lit(n) - F.col("query_idx")) / (F.col("_i") if yield_basis == "per_query" else F.greatest(F.col("_hits"), F.lit(1)))
     upper = F.col("p") + z_of(confidence) * F.col("sigma")
@@ -86,9 +122,9 @@ def trajectory(
     t = t.withColumn("d", F.col("o") * (1 + weight * F.col("p"))).withColumn("d_limit", F.col("o") * (1 + weight * upper)).withColumn("d_win", F.col("o") * (1 + weight * F.col("p_win")))
     share = lambda d: F.when(F.col("o") > 0, F.col("o") / F.col(d)).when(F.col("query_idx") >= n, 1.0).otherwise(0.0)
     t = t.withColumns({"ratio": share("d"), "ratio_limit": share("d_limit"), "ratio_win": share("d_win")})
-    run = F.row_number().over(Window.partitionBy("form_id", "_hits").orderBy("query_idx")) - F.when(F.col("_hits") > (1 if count_default and default_bytes else 0), 1).otherwise(0)
-    t = t.withColumn("empty_run", F.when(F.col("is_new"), 0).otherwise(run).cast("long"))
-    return t.drop("_hit", "_i", "_hits")
+    run = F.col("query_idx") - F.coalesce("_last_new", F.col("query_idx") - F.col("_place"))
+    t = t.withColumn("empty_run", run.cast("long"))
+    return t.drop("_hit", "_one", "_i", "_hits", "_place", "_new_at", "_last_new")
 
 
 def running_sum_two_level(per_query: DataFrame, value: str, out: str) -> DataFrame:

@@ -80,10 +80,23 @@ def capped(answers: DataFrame, cap: int) -> DataFrame:
     return answers.withColumn("_rn", F.row_number().over(Window.partitionBy("query_idx").orderBy("ord", "rec"))).filter(F.col("_rn") <= cap).drop("_rn")
 
 
-def paginate(answers: DataFrame, page_size: int = 10) -> DataFrame:
-    """Adds page_no (from 1) and rec_no (from 1 within the page)."""
-    place = F.row_number().over(Window.partitionBy("query_idx").orderBy("ord", "rec")) - 1
-    return answers.withColumn("_p", place).select("query_idx", "rec", "ord", (F.floor(F.col("_p") / page_size) + 1).cast("int").alias("page_no"), (F.col("_p") % page_size + 1).cast("int").alias("rec_no"))
+#: Keys of a source that one window may rank: a range of so many values of ``ord``.
+RANGE = 100_000
+
+
+def paginate(answers: DataFrame, page_size: int = 10, span: int = RANGE) -> DataFrame:
+    """Adds page_no (from 1) and rec_no (from 1 within the page).
+
+    An answer may be the whole source, so it is ranked by ranges of ``ord`` (a whole number): within each, and
+    behind the rows of the ranges before it, whose counts are few. Rows of one ``ord`` in one answer meet in a task.
+    """
+    ranged = answers.withColumn("_at", F.floor(F.col("ord") / span))
+    counts = ranged.groupBy("query_idx", "_at").agg(F.count(F.lit(1)).alias("_n"))
+    earlier = Window.partitionBy("query_idx").orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    counts = counts.select("query_idx", "_at", F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_before"))
+    place = F.row_number().over(Window.partitionBy("query_idx", "_at").orderBy("ord", "rec")) - 1
+    placed = ranged.withColumn("_in", place).join(counts, ["query_idx", "_at"]).withColumn("_p", F.col("_in") + F.col("_before"))
+    return placed.select("query_idx", "rec", "ord", (F.floor(F.col("_p") / page_size) + 1).cast("int").alias("page_no"), (F.col("_p") % page_size + 1).cast("int").alias("rec_no"))
 
 
 def hashed(*parts: Column) -> Column:
@@ -116,7 +129,7 @@ def render_pages(paged: DataFrame, plan: DataFrame, w: Workload, layout: str = "
     """
     before, after = _record(layout)
     body = paged.groupBy("query_idx", "page_no").agg(F.sort_array(F.collect_list(F.struct("rec_no", "rec"))).alias("_r"))
-    body = body.withColumn("_last", F.max("page_no").over(Window.partitionBy("query_idx")))
+    body = body.join(paged.groupBy("query_idx").agg(F.max("page_no").alias("_last")), "query_idx")  # partly aggregated before the shuffle
     pages = plan.select("query_idx").join(body, "query_idx", "left").withColumns({"page_no": F.coalesce("page_no", F.lit(1)), "n_pages": F.coalesce("_last", F.lit(1))})
     listing = F.array_join(F.transform("_r", lambda r: F.concat(F.lit(before), r["rec"], F.lit(after))), "")
     opened, closed = ("<table>", "</table>") if layout == "tr" else ("", "")

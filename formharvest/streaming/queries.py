@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -26,10 +25,21 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drain(stream: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream to its end into a memory table (for results of bounded size)."""
-    name = f"drained_{uuid.uuid4().hex[:12]}"
-    stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", scratch(stream.sparkSession, name)).start().awaitTermination()
-    return stream.sparkSession.table(name)
+    """Runs a stream of updates or whole results to its end; nothing of it passes through the driver.
+
+    Every micro-batch writes its own folder, so one that is run again replaces what it wrote. ``complete``: the last
+    batch's rows, ``update``: those of all batches.
+    """
+    spark = stream.sparkSession
+    out, batches = scratch(spark, "stream-out"), []
+
+    def write(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/epoch={epoch}")
+        batches.append(epoch)
+
+    stream.writeStream.foreachBatch(write).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", scratch(spark, "stream-state")).start().awaitTermination()
+    wanted = sorted(set(batches))[-1:] if mode == "complete" else sorted(set(batches))
+    return spark.read.schema(stream.schema).parquet(*[f"{out}/epoch={e}" for e in wanted]) if wanted else spark.createDataFrame([], stream.schema)
 
 
 def drain_to_files(stream: DataFrame) -> DataFrame:

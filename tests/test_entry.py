@@ -20,7 +20,7 @@ def test_core_does_not_need_the_training_data_operators():
     assert len(registry.queries()) > 100 and not any(n.startswith("op") for n in registry.queries())
 
 
-@pytest.mark.parametrize("name", ["estimate_w2", "answer_any_w3", "segment_pages", "stop_grid_w1", "flag_confusion_w10", "decision_suite_w12", "pair_productivity_w8", "rel_interval_failures", "stream_session_events"])
+@pytest.mark.parametrize("name", ["estimate_w2", "answer_any_w3", "segment_pages", "stop_grid_w1", "flag_confusion_w10", "decision_suite_w12", "pair_productivity_w8", "rel_interval_failures", "stream_session_events", "stream_state_users", "paginate_w2b_10", "logical_page_w2b"])
 def test_against_sql(spark, name):
     con = duckdb.connect()
     for t in NAMES:

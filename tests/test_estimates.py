@@ -81,6 +81,18 @@ def test_options(spark):
     assert pop["sigma"] == pytest.approx(statistics.pstdev([1, 0.5]))
 
 
+@pytest.mark.parametrize("rule", sorted(estimate.RULES))
+def test_blocks_change_nothing(spark, rule):
+    rng = random.Random(len(rule))
+    us = [rng.choice([0, 0, 0, 0, rng.randint(1, 400), rng.randint(900, 1500)]) for _ in range(90)] + [0] * 40
+    base = frame(spark, us, 5, [u + rng.randint(0, 50) for u in us]).unionByName(frame(spark, us[::-1], 5).withColumn("form_id", F.lit(2).cast("long")))
+    options = {"rule": rule, "count_default": rule == "size", "default_bytes": 70}
+    whole, cut = (estimate.trajectory(base, 130, 5, block=b, **options).orderBy("form_id", "query_idx") for b in (1000, 13))
+    assert whole.columns == cut.columns
+    for a, b in zip(whole.collect(), cut.collect(), strict=True):
+        assert tuple(a) == pytest.approx(tuple(b), rel=1e-12, abs=1e-12)
+
+
 def test_two_level_sums(spark):
     rng = random.Random(3)
     base = frame(spark, [rng.randint(0, 9) for _ in range(50)], 7)

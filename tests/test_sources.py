@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 from formharvest.functions.sql import register
 from formharvest.plans import samples
 from formharvest.session import scratch
-from formharvest.sources import fetch, files
+from formharvest.sources import fetch, files, table_source
 
 
 def test_fetch_follows_links_and_reports_failures(spark):
@@ -53,3 +53,13 @@ def test_plan_without_default(spark):
     rows = p.orderBy("query_idx").collect()
     assert [r["query_idx"] for r in rows] == list(range(1, 12)) and [1, 1] not in [r["coords"] for r in rows]
     assert p.filter(F.col("cycle") == 3).count() == 3
+
+
+def test_ranges_of_a_large_answer_make_the_same_pages(spark):
+    rows = [(q, f"r{i * 7 % 50:02d}", i * 3 - 40) for q in (1, 2) for i in range(50 * q)] + [(3, "twin", 5), (3, "other", 5)]
+    answers = spark.createDataFrame(rows, "query_idx long, rec string, ord long")
+    key = lambda df: sorted(tuple(r) for r in df.collect())
+    whole, cut = table_source.paginate(answers, 7), table_source.paginate(answers, 7, span=10)
+    assert key(whole) == key(cut)
+    own = sorted((o, r) for q, r, o in rows if q == 2)
+    assert [(o, r) for _, r, o, _, _ in sorted((tuple(x) for x in cut.filter("query_idx = 2").collect()), key=lambda x: (x[3], x[4]))] == own
