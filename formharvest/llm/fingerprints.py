@@ -3,10 +3,13 @@
 A text is cut into paragraph units (lines, long lines at sentence ends); the distinct unit digests go into
 the cells of a small table (three cells each: count, sum of keys, sum of checks). Two sketches of one
 size subtract cell by cell; peeling pure cells recovers exactly the digests that differ. If cells remain,
-both sketches are made again at twice the size and compared anew, until peeling succeeds - so likeness
-(shared units over all units) is exact, while nearly equal versions need only a few cells.
+the sketches are compared anew at twice the size, until peeling succeeds - so likeness (shared units over
+all units) is exact, while nearly equal versions need only a few cells.
 
-All pairs of a slice of documents are sketched and peeled together in numpy.
+A stored fingerprint has the least doubling of ``CELLS`` at which its own digests can be peeled. A sketch folds to
+every smaller size (cells that meet are added), so it holds all sizes up to its own, and likeness needs the two
+stored fingerprints alone (``stored_likeness``). Their length therefore grows with the number of units.
+A slice's pairs are compared through tables that equal those foldings, all together in numpy.
 
 Edge cases: null is the empty text, which has no units; two texts without units are alike (1.0), one
 without and one with units are unlike (0.0); equal texts have equal fingerprints and likeness 1; rows with
@@ -30,8 +33,10 @@ from pyspark.sql import functions as F
 from formharvest.llm._io import ship
 from formharvest.llm._text import mix64, slices
 
-#: Cells of a stored fingerprint, and of the first attempt at a comparison.
+#: Least cells of a stored fingerprint, and cells of the first attempt at a comparison.
 CELLS = 24
+#: Cells of all tables that are peeled at one time.
+TOGETHER = 3_000_000
 HASHES = 3
 #: A unit without a sentence end is cut after so many characters.
 UNIT_CHARS = 160
@@ -81,9 +86,44 @@ class Tables:
             np.add.at(self.keys, at, keys * factor)
             np.add.at(self.checks, at, check * factor)
 
-    def peel(self) -> tuple[np.ndarray, np.ndarray]:
-        """Empties the tables as far as possible: (table of each recovered key, whether each table is now empty)."""
-        recovered = []
+    @staticmethod
+    def of(sets: list[np.ndarray], cells: int) -> Tables:
+        """One sketch of each set."""
+        tables = Tables(len(sets), cells)
+        keys = np.concatenate([*sets, np.zeros(0, _U64)])
+        tables.add(np.repeat(np.arange(len(sets)), [len(s) for s in sets]), keys, np.ones(len(keys), np.int64))
+        return tables
+
+    @staticmethod
+    def read(stored: str) -> Tables:
+        """The sketch of a stored fingerprint."""
+        raw = np.frombuffer(base64.b64decode(stored.split(":", 1)[1]), np.uint8).reshape(-1, 20)
+        part = lambda a, b, t: np.ascontiguousarray(raw[:, a:b]).view(t).ravel()
+        tables = Tables(1, len(raw))
+        tables.count, tables.keys, tables.checks = part(0, 4, "<i4").astype(np.int64), part(4, 12, "<u8").copy(), part(12, 20, "<u8").copy()
+        return tables
+
+    def stored(self) -> list[bytes]:
+        """The cells of each table: count (4 bytes), key and check (8 each), little-endian."""
+        rows = np.concatenate([self.count.astype("<i4").view(np.uint8).reshape(-1, 4), self.keys.view(np.uint8).reshape(-1, 8), self.checks.view(np.uint8).reshape(-1, 8)], axis=1)
+        return [r.tobytes() for r in rows.reshape(self.n, -1)]
+
+    def folded(self, cells: int) -> Tables:
+        """The same sketches at a smaller size that divides this one's."""
+        out = Tables(self.n, cells)
+        meet = lambda x: x.reshape(self.n, HASHES, self.cells // cells, cells // HASHES).sum(axis=2, dtype=x.dtype).ravel()
+        out.count, out.keys, out.checks = meet(self.count), meet(self.keys), meet(self.checks)
+        return out
+
+    def less(self, other: Tables) -> Tables:
+        """Differences cell by cell of sketches of one size."""
+        out = Tables(self.n, self.cells)
+        out.count, out.keys, out.checks = self.count - other.count, self.keys - other.keys, self.checks - other.checks
+        return out
+
+    def peel(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Empties the tables as far as possible: (table of each recovered key, the keys, whether each table is now empty)."""
+        recovered, found = [np.zeros(0, np.int64)], [np.zeros(0, _U64)]
         while True:
             at = np.flatnonzero(np.abs(self.count) == 1)
             sign = self.count[at]
@@ -98,10 +138,11 @@ class Tables:
             first[1:] = (keys[order][1:] != keys[order][:-1]) | (table[order][1:] != table[order][:-1])
             own = order[first]
             recovered.append(table[own])
+            found.append(keys[own])
             self.add(table[own], keys[own], -sign[own])
         dirty = (self.count != 0) | (self.keys != 0) | (self.checks != 0)
         empty = ~dirty.reshape(self.n, self.cells).any(axis=1)
-        return (np.concatenate(recovered) if recovered else np.zeros(0, np.int64)), empty
+        return np.concatenate(recovered), np.concatenate(found), empty
 
 
 def differences(left: list[np.ndarray], right: list[np.ndarray], cells: int = CELLS) -> np.ndarray:
@@ -110,17 +151,11 @@ def differences(left: list[np.ndarray], right: list[np.ndarray], cells: int = CE
     todo = np.arange(len(left))
     while len(todo):
         done = []
-        step = max(1, 3_000_000 // cells)
+        step = max(1, TOGETHER // cells)
         for i in range(0, len(todo), step):  # bounded memory at any size of table
             own = todo[i : i + step]
-            sets = [(left[k], right[k]) for k in own.tolist()]
-            sizes = [len(a) for a, _ in sets], [len(b) for _, b in sets]
-            keys = np.concatenate([*(a for a, _ in sets), *(b for _, b in sets)]) if sets else np.zeros(0, _U64)
-            table = np.concatenate([np.repeat(np.arange(len(own)), sizes[0]), np.repeat(np.arange(len(own)), sizes[1])])
-            sign = np.concatenate([np.ones(sum(sizes[0]), np.int64), -np.ones(sum(sizes[1]), np.int64)])
-            tables = Tables(len(own), cells)
-            tables.add(table, keys, sign)
-            found, empty = tables.peel()
+            tables = Tables.of([left[k] for k in own.tolist()], cells).less(Tables.of([right[k] for k in own.tolist()], cells))
+            found, _, empty = tables.peel()
             out[own] = np.bincount(found, minlength=len(own))
             done.append(own[~empty])
         todo = np.concatenate(done)
@@ -131,32 +166,59 @@ def differences(left: list[np.ndarray], right: list[np.ndarray], cells: int = CE
 def likeness(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
     apart = differences(left, right)
     total = np.asarray([len(a) + len(b) for a, b in zip(left, right, strict=True)])
+    return ratio(total, apart)
+
+
+def ratio(total: np.ndarray, apart: np.ndarray) -> np.ndarray:
+    """Shared units over all units, from the sum of both numbers of units and the number of those that differ."""
     shared = (total - apart) / 2
     return np.where(total == 0, 1.0, shared / np.maximum(shared + apart, 1))
 
 
 def sketches(sets: list[np.ndarray], cells: int = CELLS) -> list[str]:
-    """The stored form: number of units, then base64 of the cells (count 4, key 8, check 8 bytes, little-endian)."""
-    tables = Tables(len(sets), cells)
-    if sets:
-        keys = np.concatenate(sets)
-        tables.add(np.repeat(np.arange(len(sets)), [len(s) for s in sets]), keys, np.ones(len(keys), np.int64))
-    rows = np.concatenate([tables.count.astype("<i4").view(np.uint8).reshape(-1, 4), tables.keys.view(np.uint8).reshape(-1, 8), tables.checks.view(np.uint8).reshape(-1, 8)], axis=1).reshape(len(sets), -1)
-    return [f"{len(s)}:{base64.b64encode(r.tobytes()).decode()}" for s, r in zip(sets, rows, strict=True)]
+    """The stored form: number of units, then base64 of the cells of the least doubling of ``cells`` that can be peeled."""
+    out = [""] * len(sets)
+    numbers = np.asarray([len(s) for s in sets], np.int64)
+    size = np.full(len(sets), cells, np.int64)
+    while (small := size < numbers).any():  # fewer cells than digests can't be peeled
+        size[small] *= 2
+    todo = np.arange(len(sets))
+    while len(todo):
+        failed = []
+        for own_cells in np.unique(size[todo]).tolist():
+            alike = todo[size[todo] == own_cells]
+            step = max(1, TOGETHER // own_cells)
+            for i in range(0, len(alike), step):
+                own = alike[i : i + step]
+                tables = Tables.of([sets[k] for k in own.tolist()], own_cells)
+                raw = tables.stored()
+                *_, empty = tables.peel()
+                for k, cell_bytes, whole in zip(own.tolist(), raw, empty.tolist(), strict=True):
+                    if whole:
+                        out[k] = f"{numbers[k]}:{base64.b64encode(cell_bytes).decode()}"
+                failed.append(own[~empty])
+        todo = np.concatenate(failed)
+        size[todo] *= 2
+    return out
 
 
 def subtract(left: str, right: str) -> tuple[int, bool]:
-    """Compares two stored fingerprints of one size: (digests recovered, whether those are all)."""
-    raw = [np.frombuffer(base64.b64decode(x.split(":", 1)[1]), np.uint8).reshape(-1, 20) for x in (left, right)]
-    part = lambda r, a, b, t: np.ascontiguousarray(r[:, a:b]).view(t).ravel()
-    tables = Tables(1, len(raw[0]))
-    tables.count = part(raw[0], 0, 4, "<i4").astype(np.int64) - part(raw[1], 0, 4, "<i4")
-    tables.keys = part(raw[0], 4, 12, "<u8") - part(raw[1], 4, 12, "<u8")
-    tables.checks = part(raw[0], 12, 20, "<u8") - part(raw[1], 12, 20, "<u8")
-    found, empty = tables.peel()
+    """Compares two stored fingerprints at the smaller one's size: (digests recovered, whether those are all)."""
+    one, two = Tables.read(left), Tables.read(right)
+    cells = min(one.cells, two.cells)
+    found, _, empty = one.folded(cells).less(two.folded(cells)).peel()
     return len(found), bool(empty[0])
 
 
+def stored_likeness(left: str, right: str) -> float:
+    """Likeness of two texts from their stored fingerprints: by their difference, or where that is too large by both lists."""
+    apart, whole = subtract(left, right)
+    if not whole:
+        apart = len(np.setxor1d(Tables.read(left).peel()[1], Tables.read(right).peel()[1]))
+    total = sum(int(x.split(":", 1)[0]) for x in (left, right))
+    return float(ratio(np.asarray(total), np.asarray(apart)))
+
+
 def edit(text: str, following: str) -> str:
     """The text with its last third replaced by the start of the following one."""
     k = len(text) // 3
