@@ -2,8 +2,8 @@
 
 A text is a sparse vector of hashed character n-grams, word shapes and surface counts (log-scaled, weighted
 by inverse document frequency among the labelled texts). A truncated singular value decomposition of the
-labelled vectors gives the latent space. The labelled latent vectors - at most ``max_labelled`` of them,
-those with the smallest hash of their id, a documented bound - are broadcast; workers compute all cosines of
+labelled vectors gives the latent space. The labelled latent vectors - at most ``MAX_LABELLED`` of them, of texts of at most
+``MAX_CHARS`` characters together, those with the smallest hash of their id, documented bounds - are broadcast; workers compute all cosines of
 a block of documents with all of them as one matrix product and let the ``k`` nearest vote with their
 similarity as weight. Every document is compared with every labelled vector: the voting is exact.
 
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from formharvest.llm._io import ship
+from formharvest.llm._io import ship, stage, temporary
 from formharvest.llm._text import slices
 
 BITS = 12
@@ -33,6 +33,8 @@ CELLS = BUCKETS + 4096
 SURFACE = 14
 #: Bound on the labelled texts that are learnt from.
 MAX_LABELLED = 4_000
+#: Bound on the characters of all of them together.
+MAX_CHARS = 32_000_000
 RANK = 96
 NEIGHBOURS = 25
 #: Bits of the whole numbers that stand for cells, the projection's entries and vectors.
@@ -142,16 +144,25 @@ class Model:
         return out
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, where: Column | None = None, bound: int = MAX_LABELLED) -> list[tuple[str | None, int]]:
-    """(text, label) of at most ``bound`` labelled documents: those whose ids hash lowest.
+def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, where: Column | None = None, bound: int = MAX_LABELLED, chars: int = MAX_CHARS) -> list[tuple[str | None, int]]:
+    """(text, label) of at most ``bound`` labelled documents of at most ``chars`` characters: those whose ids hash lowest.
 
     The ids are chosen from the label table alone (a top-k), then broadcast to the documents; of rows that share an
-    id, however many, one text (the least) comes to the driver.
+    id, however many, one text (the least) is taken. In order of the hashes, a text that the bound on characters has no
+    room for is passed over whole.
     """
     own = labels.filter(F.col(target).isNotNull() & F.col("doc_id").isNotNull())
     own = (own.filter(where) if where is not None else own).groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.max(F.col(target).cast("int")).alias("_label"))
     chosen = own.orderBy(F.xxhash64("_id"), "_id").limit(bound)
-    rows = docs.filter(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), "text").join(F.broadcast(chosen), "_id").groupBy("_id", "_label").agg(F.min("text").alias("text")).collect()
+    texts = docs.filter(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), "text").join(F.broadcast(chosen), "_id").groupBy("_id", "_label").agg(F.min("text").alias("text"))
+    with temporary(docs.sparkSession):
+        texts = stage(texts, "labelled")
+        room, fitting = chars, []
+        for r in texts.select("_id", F.length("text").alias("size")).orderBy(F.xxhash64("_id"), "_id").collect():  # at most ``bound`` numbers
+            if r["size"] <= room:
+                room -= r["size"]
+                fitting.append((r["_id"],))
+        rows = texts.join(F.broadcast(docs.sparkSession.createDataFrame(fitting, "_id long")), "_id").collect()
     return [(r["text"], r["_label"]) for r in sorted(rows, key=lambda r: r["_id"])]
 
 

@@ -6,8 +6,8 @@ few words is not lost in a long text. Output: the expected grade and the chance
 
 The label table has a binary mark only, so grades of the learnt texts are made from it: 0 for unmarked texts;
 marked ones get 1, 2 or 3 by thirds of the evidence that a two-grade model (fitted on the *other* half of the
-sample) finds in them. The sample is at most ``MAX_LABELLED`` texts, those whose ids hash lowest - a
-documented bound; fitting is done on the driver, prediction reads every whole text.
+sample) finds in them. The sample is at most ``MAX_LABELLED`` texts of at most ``quality_knn.MAX_CHARS`` characters, those
+whose ids hash lowest - documented bounds; fitting is done on the driver, prediction reads every whole text.
 
 Edge cases: null and empty texts have no features and get the model's base rate; without labels (or with one
 class only) the expected grade is the constant of the sample (0 without labels); equal texts have equal

@@ -388,6 +388,8 @@ def test_fingerprint_query(spark, docs):
         a, e, f = (set(fingerprints.units(t).tolist()) for t in (text, edited, following))
         like = lambda x, y: len(x & y) / len(x | y) if x | y else 1.0
         assert r["near_edited"] == pytest.approx(like(a, e)) and r["near_next"] == pytest.approx(like(a, f))
+        beside = rows[order[(i + 1) % len(order)]]
+        assert r["near_edited"] == fingerprints.stored_likeness(r["fingerprint"], r["edited_fingerprint"]) and r["near_next"] == fingerprints.stored_likeness(r["fingerprint"], beside["fingerprint"])
     by_text: dict = {}
     for i, d in docs.items():
         by_text.setdefault(d["text"], set()).add(rows[i]["fingerprint"])
@@ -408,6 +410,18 @@ def test_stored_sketches_subtract():
     assert not fingerprints.subtract(one, fingerprints.sketches([np.arange(1000, 1200, dtype=np.uint64)])[0])[1]
 
 
+@settings(max_examples=50, deadline=None)
+@given(st.sets(st.integers(1, 2**63), max_size=300), st.sets(st.integers(1, 2**63), max_size=40), st.booleans())
+def test_likeness_needs_the_stored_fingerprints_alone(a, b, overlap):
+    b = b | a if overlap else b
+    one, two = fingerprints.sketches([np.asarray(sorted(x), np.uint64) for x in (a, b)])
+    assert fingerprints.stored_likeness(one, two) == fingerprints.stored_likeness(two, one) == pytest.approx(len(a & b) / len(a | b) if a | b else 1.0)
+    table = fingerprints.Tables.read(one)
+    small = fingerprints.Tables.of([np.asarray(sorted(a), np.uint64)], fingerprints.CELLS)
+    assert table.folded(fingerprints.CELLS).stored() == small.stored()
+    assert set(table.peel()[1].tolist()) == a
+
+
 # -- 6 ------------------------------------------------------------------------------------------------------
 
 
@@ -740,3 +754,14 @@ def test_ties_go_to_the_earlier_neighbour():
     text = "the very same words in a row"
     model = quality_knn.fit([(text, 1), (text, 0), (text, 0), ("### *** %%%", 0)], rank=2)
     assert model.scores([text], k=1)[0] > 0.9
+
+
+def test_labelled_sample_is_bounded(spark):
+    docs = spark.createDataFrame([(i, "x" * (50 if i == 3 else 10)) for i in range(8)] + [(5, "a")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int")
+    taken = lambda **bounds: sorted(t for t, _ in quality_knn.labelled_sample(docs, labels, "quality", **bounds))
+    assert taken() == sorted(["a", "x" * 50, *["x" * 10] * 6])
+    assert len(taken(bound=3)) == 3
+    few = taken(chars=45)
+    assert "x" * 50 not in few and sum(map(len, few)) <= 45 and len(few) >= 4
+    assert taken(chars=0) == []
