@@ -174,6 +174,24 @@ def test_stream_stop_signal(spark, tmp_path):
     assert fired
 
 
+def test_running_state_in_any_order_of_arrival(spark, tmp_path):
+    """Rows of one form over several Arrow batches and micro-batches, not in the order of the queries."""
+    from formharvest.streaming.queries import drain
+
+    schema, folder = "form_id long, query_idx long, u long", str(tmp_path / "in")
+    parts = [[(1, 9, 0), (1, 7, 5), (1, 8, 0), (1, 6, 0), (2, 3, 0), (3, 1, None)], [(1, 2, 0), (2, 1, 4), (1, 10, 0), (2, 5, 0), (1, 1, 3)], [(2, 4, 7), (2, 2, 0)]]
+    for rows in parts:
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(folder)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2")
+    try:
+        rows = drain(live.running_state(live.responses(spark, folder, schema)), "update").collect()
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    last = {r["form_id"]: tuple(r)[1:] for r in sorted(rows, key=lambda r: r["seen"])}
+    assert last == {1: (7, 2, 8, 3), 2: (5, 2, 11, 1), 3: (1, 0, None, 1)}
+
+
 def test_bounded_stream_state_plan(spark, tmp_path):
     folder = str(tmp_path / "ev")
     spark.createDataFrame([(1, "a")], "id long, fp string").withColumn("at", F.current_timestamp()).write.parquet(folder)
