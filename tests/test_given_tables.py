@@ -23,3 +23,18 @@ def test_compared_plans_are_asked_of_the_customers(spark, tmp_path):
         back = [b for n, b in held if (n, 1) in asked]
         want = (sum(x.count(0) for x in used), max(max(x) - min(x) for x in used), len(back), sum(back))
         assert tuple(got[method][k] for k in ("uncovered", "worst_gap", "returned", "returned_bytes")) == want
+
+
+def _covered(spark, tmp_path, name, plan):
+    folder, held = _customers(spark, tmp_path)
+    got = {r["factor_idx"]: r for r in entry.queries()[name](spark, folder).collect()}
+    asked = [r["coords"] for r in plan.collect()]
+    for j, choices in enumerate((range(6), [1])):
+        uses = {v: sum(c[j] == v for c in asked) for v in choices}
+        left = [b for n, b in held if not uses[(n, 1)[j]]]
+        want = (len(uses), sum(n == 0 for n in uses.values()), min(uses.values()), max(uses.values()), max(uses.values()) - min(uses.values()), len(held), len(left), sum(left))
+        assert tuple(got[j][k] for k in ("size", "uncovered", "least", "most", "gap", "records", "missed_records", "missed_bytes")) == want
+
+
+def test_random_coverage_is_that_of_the_customers(spark, tmp_path):
+    _covered(spark, tmp_path, "coverage_random_w5", samples.plan_random(spark, wl.W5.sizes, 7, 7))
