@@ -38,3 +38,7 @@ def _covered(spark, tmp_path, name, plan):
 
 def test_random_coverage_is_that_of_the_customers(spark, tmp_path):
     _covered(spark, tmp_path, "coverage_random_w5", samples.plan_random(spark, wl.W5.sizes, 7, 7))
+
+
+def test_coverage_is_that_of_the_customers(spark, tmp_path):
+    _covered(spark, tmp_path, "coverage_w5", samples.plan_diagonal_random(spark, wl.W5.sizes, 7))
