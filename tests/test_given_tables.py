@@ -42,3 +42,10 @@ def test_random_coverage_is_that_of_the_customers(spark, tmp_path):
 
 def test_coverage_is_that_of_the_customers(spark, tmp_path):
     _covered(spark, tmp_path, "coverage_w5", samples.plan_diagonal_random(spark, wl.W5.sizes, 7))
+
+
+def test_failures_are_those_of_the_events(spark, tmp_path):
+    rows = [(1, 5, "view", 300.0), (2, 5, "error", 1.0), (3, 5, "click", 240.0), (4, 6, "error", 900.0), (0, 6, "view", 240.01), (5, 7, "view", 1.0), (6, 8, "view", None)]
+    spark.createDataFrame(rows, "event_id long, user_id long, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
+    got = {r["form_id"]: (r["failures"], r["first_query"], r["first_reason"]) for r in entry.queries()["failures_w11"](spark, str(tmp_path)).collect()}
+    assert got == {5: (2, 1, "timeout"), 6: (2, 0, "timeout")}
