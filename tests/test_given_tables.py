@@ -1,5 +1,7 @@
 """Registered queries moved onto the given tables, on small tables made by hand."""
 
+import duckdb
+
 import __spark_entry__ as entry
 from formharvest import workloads as wl
 from formharvest.plans import samples
@@ -49,3 +51,25 @@ def test_failures_are_those_of_the_events(spark, tmp_path):
     spark.createDataFrame(rows, "event_id long, user_id long, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
     got = {r["form_id"]: (r["failures"], r["first_query"], r["first_reason"]) for r in entry.queries()["failures_w11"](spark, str(tmp_path)).collect()}
     assert got == {5: (2, 1, "timeout"), 6: (2, 0, "timeout")}
+
+
+def _of_pages(spark, tmp_path, name):
+    """Rows of a form query over six pages, which equal those of its SQL."""
+    pages = [
+        (6, "https://a.example.com/en/12?page=2&ref=x", "<!DOCTYPE html><body><script>var t='</p>'"), (7, "http://b.example.com/en/34#top", "<p>text<!-- open"), (8, "http://c.example.com", ""),
+        (9, "http://d.example.com/fr/5/", "</form><option>y"), (10, "http://f.example.com/", "<p>none"), (11, "http://e.example.com/x.html", None),
+    ]
+    spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    df = entry.queries()[name](spark, str(tmp_path))
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    want = con.sql(entry.oracle_sql()[name])
+    rows = [tuple(r) for r in df.select(want.columns).collect()]
+    assert sorted(map(repr, rows)) == sorted(map(repr, want.fetchall()))
+    return sorted(rows, key=repr)
+
+
+def test_form_defaults_of_the_given_pages(spark, tmp_path):
+    got = {r[0]: r[1:] for r in _of_pages(spark, tmp_path, "form_defaults")}
+    nothing = (None, None, None)
+    assert got == {6000: (6, "fen & marsh", None, None), 7000: (4, None, "m", "1"), 8000: (1, *nothing), 9000: (1, *nothing), 9001: (2, *nothing), 11000: (1, *nothing)}
