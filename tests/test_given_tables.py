@@ -73,3 +73,8 @@ def test_form_defaults_of_the_given_pages(spark, tmp_path):
     got = {r[0]: r[1:] for r in _of_pages(spark, tmp_path, "form_defaults")}
     nothing = (None, None, None)
     assert got == {6000: (6, "fen & marsh", None, None), 7000: (4, None, "m", "1"), 8000: (1, *nothing), 9000: (1, *nothing), 9001: (2, *nothing), 11000: (1, *nothing)}
+
+
+def test_form_factors_of_the_given_pages(spark, tmp_path):
+    got = _of_pages(spark, tmp_path, "form_factors")
+    assert len(got) == 9 and {r[0] for r in got} == {6000, 7000, 9000, 11000} and (6000, 2, "altitude", 4) in got and (11000, 0, "tag", 3) in got
