@@ -78,3 +78,8 @@ def test_form_defaults_of_the_given_pages(spark, tmp_path):
 def test_form_factors_of_the_given_pages(spark, tmp_path):
     got = _of_pages(spark, tmp_path, "form_factors")
     assert len(got) == 9 and {r[0] for r in got} == {6000, 7000, 9000, 11000} and (6000, 2, "altitude", 4) in got and (11000, 0, "tag", 3) in got
+
+
+def test_form_fields_of_the_given_pages(spark, tmp_path):
+    got = _of_pages(spark, tmp_path, "form_fields")
+    assert len(got) == 15 and {r[0] for r in got} == {6000, 7000, 8000, 9000, 9001, 11000} and (9001, 1, "password", "text", "", None, 0) in got
