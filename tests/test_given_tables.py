@@ -83,3 +83,8 @@ def test_form_factors_of_the_given_pages(spark, tmp_path):
 def test_form_fields_of_the_given_pages(spark, tmp_path):
     got = _of_pages(spark, tmp_path, "form_fields")
     assert len(got) == 15 and {r[0] for r in got} == {6000, 7000, 8000, 9000, 9001, 11000} and (9001, 1, "password", "text", "", None, 0) in got
+
+
+def test_form_flags_of_the_given_pages(spark, tmp_path):
+    got = {r[0]: r[2] for r in _of_pages(spark, tmp_path, "form_flags")}
+    assert got == {6000: None, 7000: None, 8000: "required text", 9000: None, 9001: "login", 11000: None}
