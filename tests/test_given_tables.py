@@ -88,3 +88,7 @@ def test_form_fields_of_the_given_pages(spark, tmp_path):
 def test_form_flags_of_the_given_pages(spark, tmp_path):
     got = {r[0]: r[2] for r in _of_pages(spark, tmp_path, "form_flags")}
     assert got == {6000: None, 7000: None, 8000: "required text", 9000: None, 9001: "login", 11000: None}
+
+
+def test_form_get_chosen_of_the_given_pages(spark, tmp_path):
+    assert _of_pages(spark, tmp_path, "form_get_chosen") == [(6000, "https://a.example.com/sheets?taxon=&habitat=dune%3Dgrey&typus=1&note=&altitude=low&sheet=2")]
