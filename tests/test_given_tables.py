@@ -92,3 +92,8 @@ def test_form_flags_of_the_given_pages(spark, tmp_path):
 
 def test_form_get_chosen_of_the_given_pages(spark, tmp_path):
     assert _of_pages(spark, tmp_path, "form_get_chosen") == [(6000, "https://a.example.com/sheets?taxon=&habitat=dune%3Dgrey&typus=1&note=&altitude=low&sheet=2")]
+
+
+def test_form_get_query_of_the_given_pages(spark, tmp_path):
+    got = dict(_of_pages(spark, tmp_path, "form_get_query"))
+    assert got == {6000: "https://a.example.com/sheets?taxon=&habitat=fen+%26+marsh&note=&altitude=low&sheet=2", 8000: "http://c.example.com/who?surname=", 9000: "http://d.example.com/fr/5/pick?colour=red", 11000: "http://e.example.com/by-tag?"}
