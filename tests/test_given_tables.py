@@ -97,3 +97,8 @@ def test_form_get_chosen_of_the_given_pages(spark, tmp_path):
 def test_form_get_query_of_the_given_pages(spark, tmp_path):
     got = dict(_of_pages(spark, tmp_path, "form_get_query"))
     assert got == {6000: "https://a.example.com/sheets?taxon=&habitat=fen+%26+marsh&note=&altitude=low&sheet=2", 8000: "http://c.example.com/who?surname=", 9000: "http://d.example.com/fr/5/pick?colour=red", 11000: "http://e.example.com/by-tag?"}
+
+
+def test_form_multiple_of_the_given_pages(spark, tmp_path):
+    got = _of_pages(spark, tmp_path, "form_multiple")
+    assert len(got) == 8 and {r[0] for r in got} == {11000} and (11000, "tag", 8, "x+z", "http://e.example.com/by-tag?tag=x&tag=z") in got
