@@ -102,3 +102,7 @@ def test_form_get_query_of_the_given_pages(spark, tmp_path):
 def test_form_multiple_of_the_given_pages(spark, tmp_path):
     got = _of_pages(spark, tmp_path, "form_multiple")
     assert len(got) == 8 and {r[0] for r in got} == {11000} and (11000, "tag", 8, "x+z", "http://e.example.com/by-tag?tag=x&tag=z") in got
+
+
+def test_form_post_body_of_the_given_pages(spark, tmp_path):
+    assert _of_pages(spark, tmp_path, "form_post_body") == [(7000, "http://b.example.com/en/order.cgi", "size=m&fast=1"), (9001, "http://d.example.com/in", "user=&password=")]
